@@ -33,9 +33,9 @@ def features(docs: DataFrame, text: str = "text", lang: str = "lang", id_col: st
     rows = rows.withColumn("__n", F.size("__words"))
     # Repeats. Most texts have none, which their windows' hashes show at once. Else hashes are sorted as longs, the window's place in the lower bits:
     # neighbours with equal upper bits are candidates (no true repeat is missed), and these few are sorted by their words, so that the count is exact.
-    starts = F.when(F.col("__n") >= 3, F.sequence(F.lit(0), F.col("__n") - 3)).otherwise(F.array().cast("array<int>"))
-    rows = rows.withColumn("__starts", starts).withColumn("__bits", F.ceil(F.log2(F.col("__n") + F.lit(2))).cast("int"))
-    rows = rows.withColumn("__hashes", F.transform("__starts", lambda i: F.xxhash64(F.get("__words", i), F.get("__words", i + 1), F.get("__words", i + 2))))
+    rows = rows.withColumn("__bits", F.ceil(F.log2(F.col("__n") + F.lit(2))).cast("int"))
+    windows = F.transform("__words", lambda w, i: F.xxhash64(w, F.get("__words", i + 1), F.get("__words", i + 2)))
+    rows = rows.withColumn("__hashes", F.slice(windows, F.lit(1), F.greatest(F.col("__n") - 2, F.lit(0))))
     none = F.array().cast("array<bigint>")
     rows = rows.withColumn("__some", F.when(F.size(F.array_distinct("__hashes")) < F.size("__hashes"), F.col("__hashes")).otherwise(none))
     rows = rows.withColumn("__keys", F.sort_array(F.transform("__some", lambda h, i: F.call_function("shiftleft", h, F.col("__bits")).bitwiseOR(i.cast("bigint")))))
