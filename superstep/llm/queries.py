@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from superstep.llm import bpe, knn, langid, licences, mixing, pii, quality, simhash, toxicity, urls
 from superstep.llm.common import remainder_is, table
+from superstep.plans.lineage import cut
 
 RULES = [("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("block", "net", "/de/"), ("allow", "example.net", "/de/8"), ("block", "org", "/es/")]
 
@@ -39,7 +40,7 @@ def op3_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents as files: each source is a tree with directories of 256 and of 16 ids; an id divisible by 16 stands for its directory's licence file."""
     docs = table(spark, sf_dir, "documents")
     path = F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.floor(F.col("doc_id") / 256), F.floor(F.col("doc_id") / 16), F.col("doc_id"))
-    scanned = licences.scan(docs.select("doc_id", "text", path.alias("path")), carry=("doc_id",))
+    scanned = cut(licences.scan(docs.select("doc_id", "text", path.alias("path")), carry=("doc_id",)))  # texts are read once
     return licences.inherit(scanned, F.col("doc_id") % 16 == 0).select("doc_id", "path", "licence", "cosine", "origin", "from_dir")
 
 
