@@ -135,3 +135,36 @@ def block_copies(a: DataFrame, b: DataFrame) -> int:
     """Blocks that the replicated strategy sends."""
     p, _, q = validate(a, b)
     return a.count() * q + b.count() * p
+
+
+def multiply_by_blocks(a: DataFrame, b: DataFrame, size: int = 1024) -> DataFrame:
+    """The product of entries by way of dense blocks: fewer rows move where blocks are well filled."""
+    rows, inner, cols = _dims(a, b)
+    return blocks_to_entries(block_multiply(entries_to_blocks(a, rows, inner, size), entries_to_blocks(b, inner, cols, size), "join"), size)
+
+
+def _dims(a: DataFrame, b: DataFrame) -> tuple[int, int, int]:
+    top = lambda x: x.agg(F.coalesce(F.max("i"), F.lit(-1)).alias("i"), F.coalesce(F.max("j"), F.lit(-1)).alias("j")).first()
+    x, y = top(a), top(b)
+    return x["i"] + 1, max(x["j"], y["i"]) + 1, y["j"] + 1
+
+
+def multiply_sparse_blocks(a: DataFrame, b: DataFrame, size: int = 1024) -> DataFrame:
+    """The product with the right blocks kept sparse: only their entries move, and each adds its multiple of a left column to the result."""
+    rows, inner, _ = _dims(a, b)
+    left = entries_to_blocks(a, rows, inner, size).select("bi", F.col("bj").alias("k"), "nr", "nc", "data")
+    place = lambda c: F.floor(F.col(c) / size).cast("int")
+    right = b.groupBy(place("i").alias("k"), place("j").alias("bj")).agg(F.collect_list(F.struct((F.col("i") % size).cast("int").alias("i"), (F.col("j") % size).cast("int").alias("j"), "v")).alias("cells"))  # at most size x size of them
+    right = right.select("k", "bj", F.col("cells.i").alias("at"), F.col("cells.j").alias("to"), F.col("cells.v").alias("y"))
+
+    def product(batches: Iterable[pd.DataFrame]):
+        for t in batches:
+            out = []
+            for r in t.itertuples():
+                m, total = np.asarray(r.data).reshape(r.nr, r.nc), np.zeros((size, r.nr))
+                np.add.at(total, np.asarray(r.to, int), np.asarray(r.y)[:, None] * m.T[np.asarray(r.at, int)])
+                out.append((r.bi, r.bj, r.nr, size, total.T.ravel()))
+            yield pd.DataFrame(out, columns=["bi", "bj", "nr", "nc", "data"])
+
+    cells = blocks_to_entries(left.join(right, "k").mapInPandas(product, BLOCK), size)
+    return cells.groupBy("i", "j").agg(F.sum("v").alias("v")).filter("v <> 0")

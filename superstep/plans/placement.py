@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Iterable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 
 def _slot(c: Column, n: int, exact: bool) -> Column:
@@ -16,7 +20,7 @@ def assign(edges: DataFrame, parts: int, strategy: str = "grid_2d", exact: bool
     """Adds ``pid``: one of ``parts`` places for each edge. ``exact`` uses an arithmetic hash that SQL can repeat (small non-negative ids).
 
     ``source_1d``, ``target_1d``; ``pair_hash``, ``canonical_pair``; ``grid_2d`` (a vertex is in at most one row and one column of the grid);
-    ``degree_hash`` (by the end with the lower degree, so hubs are cut).
+    ``degree_hash`` (by the end with the lower degree, so hubs are cut); ``greedy_local`` (each task places its edges where their ends already are, the least loaded place first).
     """
     src, dst = F.col("src"), F.col("dst")
     if strategy in ("source_1d", "target_1d"):
@@ -33,11 +37,35 @@ def assign(edges: DataFrame, parts: int, strategy: str = "grid_2d", exact: bool
         end = lambda c: deg.select(F.col("v").alias(c), F.col("d").alias(f"__{c}"))
         both = edges.join(end("src"), "src").join(end("dst"), "dst")
         return both.withColumn("pid", _slot(F.when(F.col("__src") <= F.col("__dst"), src).otherwise(dst), parts, exact).cast("int")).select(*edges.columns, "pid")
+    elif strategy == "greedy_local":
+        return _greedy(edges, parts)
     else:
         raise ValueError(strategy)
     return edges.withColumn("pid", pid.cast("int"))
 
 
+def _greedy(edges: DataFrame, parts: int) -> DataFrame:
+    """Every task knows only the edges of its own range, in order, so a task that runs again places them alike; it holds one bit set a vertex it saw."""
+
+    def place(batches: Iterable[pd.DataFrame]):
+        load, seen = [0] * parts, {}
+        for b in batches:
+            out = []
+            for s, d in zip(b["src"], b["dst"], strict=True):
+                x, y = seen.get(s, 0), seen.get(d, 0)
+                want = (x & y) or (x | y)
+                p = min((k for k in range(parts) if want >> k & 1) if want else range(parts), key=load.__getitem__)
+                if want and load[p] > min(load) + 1 + sum(load) // (4 * parts):  # full: evenness comes first
+                    p = min(range(parts), key=load.__getitem__)
+                load[p] += 1
+                seen[s], seen[d] = seen.get(s, 0) | 1 << p, seen.get(d, 0) | 1 << p
+                out.append(p)
+            yield b.assign(pid=np.array(out, "int32"))
+
+    schema = StructType([*edges.schema.fields, StructField("pid", IntegerType())])
+    return edges.repartition(max(parts, 2), "src").sortWithinPartitions(*edges.columns).mapInPandas(place, schema)
+
+
 def assign_edge_cut(edges: DataFrame, parts: int) -> DataFrame:
     """The baseline: vertices are placed, an edge lives with its source and is cut when its ends part."""
     own = lambda c: F.pmod(F.xxhash64(c), F.lit(parts)).cast("int")

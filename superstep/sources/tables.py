@@ -62,7 +62,11 @@ def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ev = load(spark, sf_dir, "events").select("event_id", "user_id", "ts")
+    return event_chain_of(load(spark, sf_dir, "events"))
+
+
+def event_chain_of(events: DataFrame) -> DataFrame:
+    ev = events.select("event_id", "user_id", "ts")
     step = F.lead("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
     return ev.select(F.col("event_id").alias("src"), step.alias("dst")).filter("dst IS NOT NULL")
 
@@ -73,6 +77,17 @@ def geo_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return part("nation", "n_nationkey", "n_regionkey", 1, 0).unionAll(part("customer", "c_custkey", "c_nationkey", 2, 1)).unionAll(part("supplier", "s_suppkey", "s_nationkey", 3, 1))
 
 
+def lollipop(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All pairs of nations, and a stick of one user's events at the last of them; the largest id is at the far end."""
+    n = load(spark, sf_dir, "nation").select(F.col("n_nationkey").cast("bigint").alias("id"))
+    candy = n.select(F.col("id").alias("src")).join(n.select(F.col("id").alias("dst")), F.col("src") < F.col("dst"))
+    far = lambda c: (F.col(c) + 10**12).alias(c)
+    stick = load(spark, sf_dir, "events").filter("user_id = 0")
+    steps = event_chain_of(stick).select(far("src"), far("dst"))
+    start = stick.agg(F.min_by("event_id", F.struct("ts", "event_id")).alias("dst")).filter("dst IS NOT NULL").select(F.lit(24).cast("bigint").alias("src"), far("dst"))
+    return candy.unionByName(steps).unionByName(start)
+
+
 def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = load(spark, sf_dir, "pages").select(F.col("page_id"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1)).alias("href"))
     return found.select(F.concat(F.lit("p:"), "page_id").alias("src"), F.concat(F.lit("h:"), "href").alias("dst")).distinct()

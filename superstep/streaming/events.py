@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
+from collections.abc import Callable, Iterable
 
+import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.types import LongType, StructField, StructType
 
+from superstep.matrix import coordinate
 from superstep.operators.contract import star_components
-from superstep.plans.lineage import cut
+from superstep.plans.lineage import cut, shared_dir
 from superstep.sources import tables
 
 
@@ -18,11 +23,45 @@ def read(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(schema).option("pathGlobFilter", "*.parquet").option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def _sink(stream: DataFrame, mode: str) -> DataFrame:
-    spark, name = stream.sparkSession, f"sink_{uuid.uuid4().hex}"
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", tempfile.mkdtemp(prefix="stream-")).trigger(availableNow=True).start()
+def _top(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+
+
+def _run(stream: DataFrame, mode: str, top: str) -> None:
+    """All there is to read, in micro-batches. A batch is written under its number, so one that runs again replaces itself."""
+
+    def put(batch: DataFrame, k: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{top}/out/batch={k}")
+
+    q = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{top}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+
+
+def _sink(stream: DataFrame, mode: str) -> DataFrame:
+    """What the stream gave: in complete mode its last batch, else all of them."""
+    spark, top = stream.sparkSession, _top(stream.sparkSession)
+    _run(stream, mode, top)
+    return _result(spark, top, mode, stream)
+
+
+def _result(spark: SparkSession, top: str, mode: str, stream: DataFrame) -> DataFrame:
+    try:
+        out = spark.read.schema(StructType([*stream.schema.fields, StructField("batch", LongType())])).parquet(f"{top}/out")
+    except AnalysisException:  # no batch ever ran: the source was empty
+        return spark.createDataFrame([], stream.schema)
+    if mode == "complete":
+        out = out.filter(F.col("batch") == F.lit(out.agg(F.max("batch")).first()[0]))
+    return out.drop("batch")
+
+
+def _in_turns(parts: list[DataFrame], make: Callable[[DataFrame], DataFrame], mode: str) -> DataFrame:
+    """The parts arrive one after the other at one stream, which goes on from its checkpoint."""
+    spark, top = parts[0].sparkSession, _top(parts[0].sparkSession)
+    for k, part in enumerate(parts):
+        part.write.parquet(f"{top}/in/turn={k}")
+        stream = make(spark.readStream.schema(part.schema).parquet(f"{top}/in/turn=*"))
+        _run(stream, mode, top)
+    return _result(spark, top, mode, stream)
 
 
 def tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -32,10 +71,83 @@ def tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of each type in hours that start every 15 minutes, complete mode."""
     counts = read(spark, sf_dir).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour", "15 minutes"), "event_type").agg(F.count("*").alias("n"))
     return _sink(counts, "complete").select(F.unix_timestamp("window.start").alias("start_s"), "event_type", "n")
 
 
+def sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sessions of a user (gap 30 minutes) that the watermark has closed, append mode."""
+    counts = read(spark, sf_dir).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
+    return _sink(counts, "append").select("user_id", F.unix_micros("session_window.start").alias("start_us"), "n")
+
+
+def _batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tables.load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hourly counts in append mode, when a tenth of the first third of the time arrives after all the rest: it is older than the watermark and is dropped."""
+    ev = _batch(spark, sf_dir)
+    s = F.unix_micros("ts")
+    span = ev.agg(F.min(s).alias("a"), F.max(s).alias("b")).first()
+    third, half = ((span["a"] or 0) + ((span["b"] or 0) - (span["a"] or 0)) / k for k in (3, 2))
+    is_late = (F.col("event_id") % 10 == 0) & (s < third)
+    count = lambda e: e.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour"), "user_id").agg(F.count("*").alias("n"))
+    out = _in_turns([ev.filter(~is_late & (s < half)), ev.filter(~is_late & (s >= half)), ev.filter(is_late)], count, "append")
+    return out.select(F.unix_timestamp("window.start").alias("start_s"), "user_id", "n")
+
+
+def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events that arrive twice, once each."""
+    ev = _batch(spark, sf_dir).select("event_id", "user_id", "event_type", "ts")
+    return _in_turns([ev, ev], lambda e: e.withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["event_id"]), "append").drop("ts")
+
+
+def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each event with its user's segment: a stream joined with a table."""
+    users = tables.load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+    return _sink(read(spark, sf_dir).join(users, "user_id").select("event_id", "segment"), "append")
+
+
+def views_to_purchases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Views with purchases of the user in the six hours after: two streams joined, each side's state bounded by the watermarks."""
+    side = lambda kind, key, at: read(spark, sf_dir).filter(F.col("event_type") == kind).select(F.col("event_id").alias(key), F.col("user_id").alias(f"{key}_user"), F.col("ts").alias(at)).withWatermark(at, "1 hour")
+    a, b = side("view", "view_id", "seen"), side("purchase", "purchase_id", "bought")
+    return _sink(a.join(b, F.expr("view_id_user = purchase_id_user AND bought > seen AND bought <= seen + INTERVAL 6 HOURS")).select("view_id", "purchase_id"), "append")
+
+
+def successions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each event and the user's next one. The state is a user's last event; the events arrive in two turns.
+
+    A turn's events of one user are ordered in memory, so a trigger's size bounds the task.
+    """
+    ev = _batch(spark, sf_dir).select("event_id", "user_id", "ts")
+    span = ev.agg(F.min("ts").alias("a"), F.max("ts").alias("b")).select((F.unix_micros("a") + (F.unix_micros("b") - F.unix_micros("a")) / 2).alias("half")).first()["half"] or 0
+
+    def step(key, frames: Iterable[pd.DataFrame], state: GroupState):
+        rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
+        ids = [*([state.get[0]] if state.exists else []), *map(int, rows["event_id"])]
+        state.update((ids[-1],))
+        yield pd.DataFrame({"src": ids[:-1], "dst": ids[1:]}, dtype="int64")
+
+    first = F.unix_micros("ts") < span
+    make = lambda e: e.groupBy("user_id").applyInPandasWithState(step, "src bigint, dst bigint", "last bigint", "append", GroupStateTimeout.NoTimeout)
+    return _in_turns([ev.filter(first), ev.filter(~first)], make, "append")
+
+
+def merge_product(state: tuple[DataFrame, DataFrame] | None, delta: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """A and the product of A with its transpose after entries are added to A: only products that the new entries take part in are made."""
+    delta = cut(delta.select("i", "j", "v"))
+    new = coordinate.multiply(delta, coordinate.transpose(delta))
+    if state is None:
+        return delta, cut(new)
+    a, c = state
+    cross = coordinate.multiply(delta, coordinate.transpose(a))
+    both = cross.unionByName(coordinate.transpose(cross).select("i", "j", "v")).unionByName(new)
+    return cut(coordinate.add(a, delta)), cut(coordinate.add(c, both))
+
+
 def merge_components(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
     """``id, component`` (smallest id) after a batch of edges: batch edges are contracted together with the stored labels they touch, nothing else moves."""
     if labels is None:
