@@ -57,6 +57,30 @@ def matvec(a: DataFrame, x: DataFrame | None = None) -> DataFrame:
     return rows.groupBy("i").agg(F.sum("v").alias("v"))
 
 
+def scale(a: DataFrame, by: float) -> DataFrame:
+    return a.select("i", "j", (F.col("v") * by).alias("v"))
+
+
+def part(a: DataFrame, rows: tuple[int, int], cols: tuple[int, int]) -> DataFrame:
+    """The sub-matrix of rows and columns from the first up to, not including, the second; indices start at 0 again."""
+    inside = (F.col("i") >= rows[0]) & (F.col("i") < rows[1]) & (F.col("j") >= cols[0]) & (F.col("j") < cols[1])
+    return a.filter(inside).select((F.col("i") - rows[0]).alias("i"), (F.col("j") - cols[0]).alias("j"), "v")
+
+
+def gram(a: DataFrame, drop_zeros: bool = True) -> DataFrame:
+    """a times its transpose. Only cells on and above the diagonal are summed; the rest are their mirror."""
+    left, right = a.select("i", F.col("j").alias("k"), F.col("v").alias("va")), a.select(F.col("i").alias("j"), F.col("j").alias("k"), F.col("v").alias("vb"))
+    half = left.join(right, "k").filter("i <= j").groupBy("i", "j").agg(F.sum(F.col("va") * F.col("vb")).alias("v"))
+    half = half.filter("v <> 0") if drop_zeros else half
+    mirrored = F.when(F.col("i") == F.col("j"), F.array(F.struct("i", "j"))).otherwise(F.array(F.struct("i", "j"), F.struct(F.col("j").alias("i"), F.col("i").alias("j"))))
+    return half.select(F.explode(mirrored).alias("at"), "v").select("at.i", "at.j", "v")
+
+
+def register(a: DataFrame, name: str) -> None:
+    """A temporary view of the entries for SQL."""
+    a.createOrReplaceTempView(name)
+
+
 def trace(a: DataFrame) -> DataFrame:
     return a.filter("i = j").agg(F.sum("v").alias("v"))
 

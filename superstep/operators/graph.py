@@ -74,6 +74,13 @@ class PropertyGraph:
         zero = lambda c: F.coalesce(c, F.lit(0)).cast("bigint").alias(c)
         return self.vertices.select("id").join(sums, "id", "left").select("id", zero("in_deg"), zero("out_deg"))
 
+    def neighbors(self, most: int = 1_000_000) -> DataFrame:
+        """``id, neighbors``: sorted ids that edges lead to. A vertex with more than ``most`` edges is an error, not a list that no task can hold."""
+        e = self.edges.select("src", "dst").distinct()
+        if e.groupBy("src").agg(F.count("*").alias("n")).filter(F.col("n") > most).limit(1).count():
+            raise ValueError(f"a vertex has more than {most} neighbours")
+        return e.groupBy(F.col("src").alias("id")).agg(F.sort_array(F.collect_list("dst")).alias("neighbors"))
+
     def register(self, name: str) -> None:
         """Temporary views ``<name>_vertices`` and ``<name>_edges`` for SQL."""
         self.vertices.createOrReplaceTempView(f"{name}_vertices")

@@ -28,7 +28,8 @@ def assign(edges: DataFrame, parts: int, strategy: str = "grid_2d", exact: bool
     elif strategy == "pair_hash":
         pid = _slot(src * 31 + dst, parts, True) if exact else F.pmod(F.xxhash64(src, dst), F.lit(parts))
     elif strategy == "canonical_pair":
-        pid = F.pmod(F.xxhash64(F.least(src, dst), F.greatest(src, dst)), F.lit(parts))
+        low, high = F.least(src, dst), F.greatest(src, dst)
+        pid = _slot(low * 31 + high, parts, True) if exact else F.pmod(F.xxhash64(low, high), F.lit(parts))
     elif strategy == "grid_2d":
         rows = next(r for r in range(math.isqrt(parts), 0, -1) if parts % r == 0)
         pid = _slot(src, rows, exact) * (parts // rows) + _slot(dst, parts // rows, exact)

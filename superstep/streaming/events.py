@@ -27,14 +27,18 @@ def _top(spark: SparkSession) -> str:
     return f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
 
 
-def _run(stream: DataFrame, mode: str, top: str) -> None:
-    """All there is to read, in micro-batches. A batch is written under its number, so one that runs again replaces itself."""
+def _run(stream: DataFrame, mode: str, top: str) -> int:
+    """All there is to read, in micro-batches; gives how many rows were dropped as late (of the last 100 batches, which is what a query remembers).
+
+    A batch is written under its number, so one that runs again replaces itself.
+    """
 
     def put(batch: DataFrame, k: int) -> None:
         batch.write.mode("overwrite").parquet(f"{top}/out/batch={k}")
 
     q = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{top}/state").trigger(availableNow=True).start()
     q.awaitTermination()
+    return sum(op["numRowsDroppedByWatermark"] for p in q.recentProgress for op in p["stateOperators"])
 
 
 def _sink(stream: DataFrame, mode: str) -> DataFrame:
@@ -56,12 +60,17 @@ def _result(spark: SparkSession, top: str, mode: str, stream: DataFrame) -> Data
 
 def _in_turns(parts: list[DataFrame], make: Callable[[DataFrame], DataFrame], mode: str) -> DataFrame:
     """The parts arrive one after the other at one stream, which goes on from its checkpoint."""
-    spark, top = parts[0].sparkSession, _top(parts[0].sparkSession)
+    return _in_turns_counted(parts, make, mode)[0]
+
+
+def _in_turns_counted(parts: list[DataFrame], make: Callable[[DataFrame], DataFrame], mode: str) -> tuple[DataFrame, int]:
+    """As ``_in_turns``, and the number of rows dropped as late."""
+    spark, top, dropped = parts[0].sparkSession, _top(parts[0].sparkSession), 0
     for k, part in enumerate(parts):
         part.write.parquet(f"{top}/in/turn={k}")
         stream = make(spark.readStream.schema(part.schema).parquet(f"{top}/in/turn=*"))
-        _run(stream, mode, top)
-    return _result(spark, top, mode, stream)
+        dropped += _run(stream, mode, top)
+    return _result(spark, top, mode, stream), dropped
 
 
 def tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,18 +95,30 @@ def _batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tables.load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Hourly counts in append mode, when a tenth of the first third of the time arrives after all the rest: it is older than the watermark and is dropped."""
+def _late_turns(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    """Events in three turns; the last is a tenth of the first third of the time."""
     ev = _batch(spark, sf_dir)
     s = F.unix_micros("ts")
     span = ev.agg(F.min(s).alias("a"), F.max(s).alias("b")).first()
     third, half = ((span["a"] or 0) + ((span["b"] or 0) - (span["a"] or 0)) / k for k in (3, 2))
     is_late = (F.col("event_id") % 10 == 0) & (s < third)
+    return [ev.filter(~is_late & (s < half)), ev.filter(~is_late & (s >= half)), ev.filter(is_late)]
+
+
+def late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hourly counts in append mode, when a tenth of the first third of the time arrives after all the rest: it is older than the watermark and is dropped."""
     count = lambda e: e.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour"), "user_id").agg(F.count("*").alias("n"))
-    out = _in_turns([ev.filter(~is_late & (s < half)), ev.filter(~is_late & (s >= half)), ev.filter(is_late)], count, "append")
+    out = _in_turns(_late_turns(spark, sf_dir), count, "append")
     return out.select(F.unix_timestamp("window.start").alias("start_s"), "user_id", "n")
 
 
+def late_dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row ``dropped``: how many events came too late. Counted before any fold, so it is events, not groups."""
+    once = lambda e: e.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"])
+    _, dropped = _in_turns_counted(_late_turns(spark, sf_dir), once, "append")
+    return spark.createDataFrame([(dropped,)], "dropped bigint")
+
+
 def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Events that arrive twice, once each."""
     ev = _batch(spark, sf_dir).select("event_id", "user_id", "event_type", "ts")
@@ -158,3 +179,63 @@ def merge_components(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
     renamed = new.select(F.col("id").alias("component"), F.col("component").alias("to"))
     kept = labels.join(renamed, "component", "left").select("id", F.coalesce("to", "component").alias("component"))
     return cut(kept.unionByName(new.join(kept, "id", "left_anti")).distinct())
+
+
+class Folded:
+    """Tables kept up to date by a running stream: each micro-batch is merged into the version that the one before it left.
+
+    Version ``k`` lies in the shared folder under its number, so a batch that runs again after a failure reads the same predecessor and replaces its own
+    result. Two versions are kept; older ones go.
+    """
+
+    def __init__(self, spark: SparkSession, merge: Callable[[tuple[DataFrame, ...] | None, DataFrame], tuple[DataFrame, ...]], top: str | None = None):
+        self.spark, self.merge, self.top = spark, merge, top or _top(spark)
+
+    def _version(self, k: int) -> tuple[DataFrame, ...] | None:
+        try:
+            parts = int(self.spark.read.schema("parts int").json(f"{self.top}/version={k}/done").first()["parts"])
+        except (AnalysisException, TypeError):  # no such version
+            return None
+        return tuple(self.spark.read.parquet(f"{self.top}/version={k}/{n}") for n in range(parts))
+
+    def put(self, batch: DataFrame, k: int) -> None:
+        before = self._version(k - 1) if k else None
+        if k and before is None:
+            raise ValueError(f"version {k - 1} is gone from {self.top}")
+        tables = self.merge(before, batch)
+        for n, table in enumerate(tables):
+            table.write.mode("overwrite").parquet(f"{self.top}/version={k}/{n}")
+        self.spark.createDataFrame([(len(tables),)], "parts int").coalesce(1).write.mode("overwrite").json(f"{self.top}/version={k}/done")  # last: a version without it doesn't count
+        if k > 1:
+            old = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.top}/version={k - 2}")
+            old.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(old, True)
+
+    def start(self, stream: DataFrame, **trigger):
+        """A running query; ``trigger`` as in ``writeStream.trigger``."""
+        writer = stream.writeStream.foreachBatch(lambda batch, k: self.put(batch, k)).option("checkpointLocation", f"{self.top}/state")
+        return (writer.trigger(**trigger) if trigger else writer).start()
+
+    def tables(self) -> tuple[DataFrame, ...] | None:
+        """The newest version; None before the first batch."""
+        done = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.top}/version=*/done/_SUCCESS")
+        found = done.getFileSystem(self.spark._jsc.hadoopConfiguration()).globStatus(done) or []
+        numbers = [int(str(f.getPath().getParent().getParent().getName()).split("=")[1]) for f in found]
+        return self._version(max(numbers)) if numbers else None
+
+
+def component_fold(spark: SparkSession, top: str | None = None) -> Folded:
+    """Components (smallest id) of all edges (src, dst) that a stream ever brought."""
+    return Folded(spark, lambda old, edges: (merge_components(old and old[0], edges),), top)
+
+
+def product_fold(spark: SparkSession, top: str | None = None) -> Folded:
+    """A and its product with its transpose, of all entries (i, j, v) that a stream ever brought."""
+    return Folded(spark, merge_product, top)
+
+
+def fold_in_turns(fold: Folded, parts: list[DataFrame]) -> tuple[DataFrame, ...]:
+    """The parts arrive one after the other at one stream, a micro-batch each."""
+    for k, part in enumerate(parts):
+        part.write.parquet(f"{fold.top}/in/turn={k}")
+        fold.start(fold.spark.readStream.schema(part.schema).parquet(f"{fold.top}/in/turn=*"), availableNow=True).awaitTermination()
+    return fold.tables()

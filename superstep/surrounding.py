@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -15,6 +16,7 @@ from superstep.operators import graph as G
 from superstep.operators import supersteps as S
 from superstep.plans import storage
 from superstep.plans.lineage import shared_dir
+from superstep.sources import entry_files, graphgen
 from superstep.sources import tables as T
 from superstep.streaming import events as E
 from superstep.workloads import _REACH, _SPREAD, _SQUARE, ORACLE_SQL, _graph, _with, query
@@ -368,6 +370,29 @@ for _format in ("csv", "json", "orc", "bucketed"):
         return T.edge_list(spark, path) if kind == "csv" else spark.read.schema("src BIGINT, dst BIGINT").format(kind).load(path)
 
 
+@query("o_roundtrip_entries", T.SQL["supply"])
+def _(spark, d):
+    path = f"{shared_dir(spark)}/entries-{uuid.uuid4().hex}"
+    entry_files.write_entries(T.supply(spark, d), path)
+    return entry_files.read_entries(spark, path)
+
+
+@query(
+    "o_graphgen",
+    "SELECT 'path' AS kind, i AS src, i + 1 AS dst FROM range(99) t(i) UNION ALL SELECT 'ring', i, (i + 1) % 50 FROM range(50) t(i) UNION ALL SELECT 'star', i, 0 FROM range(1, 80) t(i) UNION ALL "
+    "SELECT 'complete', a, b FROM range(40) s(a), range(40) t(b) WHERE a < b UNION ALL SELECT 'lollipop', a, b FROM range(20) s(a), range(20) t(b) WHERE a < b UNION ALL SELECT 'lollipop', i, i + 1 FROM range(19, 49) t(i)",
+)
+def _(spark, d):
+    """Graphs that a data source makes, each from its options alone."""
+    wanted = {"path": {"n": 100}, "ring": {"n": 50}, "star": {"n": 80, "partitions": 3}, "complete": {"n": 40}, "lollipop": {"n": 20, "stick": 30, "partitions": 4}}
+    return reduce(DataFrame.unionByName, (graphgen.generate(spark, kind, **o).select(F.lit(kind).alias("kind"), "src", "dst") for kind, o in wanted.items()))
+
+
+@query("w_m03_gram", _SQUARE)
+def _(spark, d):
+    return C.gram(T.supply(spark, d))
+
+
 # streams ------------------------------------------------------------------------------------------------------------------------------
 
 
@@ -390,6 +415,11 @@ def _(spark, d):
     return E.late(spark, d)
 
 
+@query("st_late_dropped", "SELECT count(*) AS dropped FROM events WHERE event_id % 10 = 0 AND ts < (SELECT min(ts) + (max(ts) - min(ts)) / 3 FROM events)")
+def _(spark, d):
+    return E.late_dropped(spark, d)
+
+
 @query("st_dedup", "SELECT event_id, user_id, event_type FROM events")
 def _(spark, d):
     return E.deduplicated(spark, d)
@@ -412,9 +442,7 @@ def _(spark, d):
 
 @query("st_product", _SQUARE)
 def _(spark, d):
-    """Four batches of deliveries folded into the stored product."""
-    lines, state = T.load(spark, d, "lineitem"), None
-    for k in range(4):
-        part = lines.filter(F.pmod(F.xxhash64("l_orderkey"), F.lit(4)) == k)
-        state = E.merge_product(state, part.groupBy(F.col("l_suppkey").alias("i"), F.col("l_partkey").alias("j")).agg(F.sum("l_quantity").cast("double").alias("v")))
-    return state[1]
+    """Four micro-batches of deliveries folded into the stored product."""
+    lines = T.load(spark, d, "lineitem")
+    turns = [lines.filter(F.pmod(F.xxhash64("l_orderkey"), F.lit(4)) == k) for k in range(4)]
+    return E.fold_in_turns(E.product_fold(spark), [t.groupBy(F.col("l_suppkey").alias("i"), F.col("l_partkey").alias("j")).agg(F.sum("l_quantity").cast("double").alias("v")) for t in turns])[1]

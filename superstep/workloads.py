@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -261,16 +262,35 @@ def _(spark, d):
     return S.hop_distance(g, [g.vertices.agg(F.max("id")).first()[0]]).state.select("id", "hops")
 
 
-@query("w_g33_labels")
+_LABEL_ROUNDS = ", ".join(
+    f"""s{k} AS MATERIALIZED (SELECT s.id, coalesce(w.label, s.label) AS label FROM s{k - 1} s LEFT JOIN (SELECT u.dst AS id, p.label, count(*) AS n FROM u JOIN s{k - 1} p ON p.id = u.src GROUP BY u.dst, p.label
+      QUALIFY row_number() OVER (PARTITION BY u.dst ORDER BY count(*) DESC, p.label) = 1) w USING (id))"""
+    for k in range(1, 6)
+)
+
+
+def _core_sql(edges: str, k: int, rounds: int) -> str:
+    """Peeled ``rounds`` times; no vertex is left to peel by then on the given tables."""
+    weak = lambda r: f"(SELECT id FROM (SELECT src AS id FROM c{r} UNION ALL SELECT dst FROM c{r}) GROUP BY id HAVING count(*) >= {k})"
+    peeled = ", ".join(f"c{r} AS MATERIALIZED (SELECT * FROM c{r - 1} WHERE src IN {weak(r - 1)} AND dst IN {weak(r - 1)})" for r in range(1, rounds + 1))
+    return _with(edges, f"c0 AS (SELECT DISTINCT least(src, dst) AS src, greatest(src, dst) AS dst FROM e WHERE src <> dst), {peeled} SELECT src AS id FROM c{rounds} UNION SELECT dst FROM c{rounds}")
+
+
+@query("w_g33_labels", _with("purchase_error", f"u AS (SELECT src, dst FROM e UNION SELECT dst, src FROM e), s0 AS (SELECT id, id AS label FROM v), {_LABEL_ROUNDS} SELECT id, label FROM s5"))
 def _(spark, d):
     return S.label_propagation(_graph("purchase_error")(spark, d), 5)
 
 
-@query("w_g34_kcore")
+@query("w_g34_kcore", _core_sql("user_succession", 3, 8))
 def _(spark, d):
     return S.k_core(_graph("user_succession")(spark, d), 3)
 
 
+@query("w_g34_kcore_sparse", _core_sql("pair_basket", 2, 40))
+def _(spark, d):
+    return S.k_core(_graph("pair_basket")(spark, d), 2)
+
+
 # placement ------------------------------------------------------------------------------------------------------------
 
 
@@ -284,6 +304,29 @@ def _(spark, d):
     return out
 
 
+def _slot_sql(c: str, n: int) -> str:
+    return f"({c}) * 2654435761 % 4294967296 % {n}"
+
+
+_PLACES = {
+    "source_1d": _slot_sql("src", 16), "target_1d": _slot_sql("dst", 16), "pair_hash": _slot_sql("src * 31 + dst", 16), "canonical_pair": _slot_sql("least(src, dst) * 31 + greatest(src, dst)", 16),
+    "grid_2d": f"({_slot_sql('src', 4)}) * 4 + {_slot_sql('dst', 4)}", "degree_hash": _slot_sql("CASE WHEN a.n <= b.n THEN src ELSE dst END", 16),
+}
+
+
+@query(
+    "w_s01_partition_exact",
+    f"WITH e AS ({T.SQL['user_succession']}), g AS (SELECT id, count(*) AS n FROM (SELECT src AS id FROM e UNION ALL SELECT dst FROM e) GROUP BY id), p AS ("
+    + " UNION ALL ".join(f"SELECT '{how}' AS strategy, src, dst, {pid} AS pid FROM e JOIN g a ON a.id = src JOIN g b ON b.id = dst" for how, pid in _PLACES.items())
+    + "), r AS (SELECT strategy, src AS id, pid FROM p UNION SELECT strategy, dst, pid FROM p), m AS (SELECT strategy, max(n) AS max_edges FROM (SELECT strategy, pid, count(*) AS n FROM p GROUP BY ALL) GROUP BY strategy) "
+    "SELECT strategy, 16::BIGINT AS parts, count(DISTINCT id) AS vertices, count(*) AS replicas, max_edges FROM r JOIN m USING (strategy) GROUP BY strategy, max_edges",
+)
+def _(spark, d):
+    """Placement measures under an arithmetic hash that SQL can repeat."""
+    e = T.user_succession(spark, d)
+    return reduce(DataFrame.unionByName, (P.report(e, 16, how, exact=True) for how in _PLACES))
+
+
 @query("w_s02_routing", f"WITH e AS (SELECT *, ((src * 2654435761) % 4294967296 % 4) * 4 + (dst * 2654435761) % 4294967296 % 4 AS pid FROM ({T.SQL['trade']})) SELECT src AS id, pid::INTEGER AS pid FROM e UNION SELECT dst, pid::INTEGER FROM e")
 def _(spark, d):
     return P.routing(P.assign(T.trade(spark, d), 16, "grid_2d", exact=True))
@@ -465,8 +508,6 @@ def _(spark, d):
 
 @query("st_components", _with("pair_basket", _SPREAD.format(rounds=40).replace("greatest", "least").replace("max(y", "min(y")))
 def _(spark, d):
-    """Four batches of edges folded into stored components."""
-    e, labels = T.pair_basket(spark, d), None
-    for k in range(4):
-        labels = E.merge_components(labels, e.filter(F.pmod(F.xxhash64("src", "dst"), F.lit(4)) == k))
-    return labels
+    """Four micro-batches of edges folded into stored components."""
+    e = T.pair_basket(spark, d)
+    return E.fold_in_turns(E.component_fold(spark), [e.filter(F.pmod(F.xxhash64("src", "dst"), F.lit(4)) == k) for k in range(4)])[0]
