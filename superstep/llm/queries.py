@@ -12,7 +12,7 @@ from superstep.llm import bpe, knn, langid, licences, mixing, pii, quality, simh
 from superstep.llm.common import remainder_is, table
 from superstep.plans.lineage import cut
 
-RULES = [("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("block", "net", "/de/"), ("allow", "example.net", "/de/8"), ("block", "org", "/es/")]
+RULES = [("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/")]
 
 
 def vocabulary_path() -> str:

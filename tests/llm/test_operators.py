@@ -207,6 +207,13 @@ def test_urls(spark):
     assert np.mean([w[x].sum() / np.sqrt(len(x)) + b > 0 for x in bad]) > 0.99
 
 
+def test_url_rules_verdicts(spark):
+    rows = {"https://museum.com/en/1": "block", "https://www.example.com/en/7.html": "allow", "https://casino-win.net/de/1": "allow", "https://museum.example.net/de/8": "block", "https://museum.org/es/": "block"}
+    got = urls.judge(spark.createDataFrame(list(enumerate(rows)), "page_id bigint, url string"), RULES).orderBy("page_id").collect()
+    assert [r.rule for r in got] == ["com/en/", "example.com/en/7", "net/de/", "example.net/de/8", "org/es/"]
+    assert [r.verdict for r in got] == list(rows.values())
+
+
 def test_mix(docs, empty):
     rows = mixing.mix(docs).collect()
     assert len(rows) == len(TEXTS) + 2
