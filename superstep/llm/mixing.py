@@ -84,9 +84,9 @@ def mix(
     cells = ranked.groupBy("__name", "__cell").agg(F.sum("size").alias("__words"), F.first("__rest").alias("__cell_rest"))
     up_to = F.sum("__words").over(Window.partitionBy("__name").orderBy("__cell"))
     cells = cells.select(F.col("__name").alias("__cell_of"), F.col("__cell").alias("__cell_no"), (up_to - F.col("__words")).alias("__before"), up_to.alias("__through"), "__cell_rest")
-    edge = cells.filter("__before < __cell_rest AND __through > __cell_rest").select("__cell_of", "__cell_no", "__before")  # one row a source
+    edge = cells.filter("__before < __cell_rest AND __through >= __cell_rest").select("__cell_of", "__cell_no", "__before")  # one row a source; a cell that ends at the rest is the edge
     marked = ranked.join(F.broadcast(edge), ranked["__name"].eqNullSafe(edge["__cell_of"]), "left")
-    no_edge = F.col("__cell_no").isNull() & (F.col("__rest") > 0)  # the rest is all of it, or nothing
+    no_edge = F.col("__cell_no").isNull() & (F.col("__rest") > 0)  # the rest is more than all of it
     clear = (F.col("__cell") < F.col("__cell_no")) | (no_edge & (F.col("__part") > 0))
     on_edge = F.coalesce(F.col("__cell") == F.col("__cell_no"), F.lit(False))
     inside = Window.partitionBy("__name").orderBy("__q", "__id", "size").rowsBetween(Window.unboundedPreceding, -1)

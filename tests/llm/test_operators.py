@@ -224,6 +224,18 @@ def test_mix(docs, empty):
     assert sorted(map(str, mixing.mix(docs).collect())) == sorted(map(str, rows)) and mixing.mix(empty).collect() == []
 
 
+def test_mix_cell_ends_at_the_rest(spark):
+    duckdb = pytest.importorskip("duckdb")
+    rows = [(k, prose(k, 10), "ab"[k // 3]) for k in range(6)]
+    got = {r.doc_id: (r.size, r.source_size, r.target, r.taken) for r in mixing.mix(spark.createDataFrame(rows, "doc_id bigint, text string, source string")).collect()}
+    with duckdb.connect() as db:
+        db.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR, source VARCHAR)")
+        db.executemany("INSERT INTO documents VALUES (?, ?, ?)", rows)
+        want = {r[0]: r[1:] for r in db.execute(mixing.SQL).fetchall()}
+    assert got == want
+    assert [sum(got[k][3] for k in ids) for ids in ((0, 1, 2), (3, 4, 5))] == [20, 40]
+
+
 def test_targets_reshare():
     due = mixing.targets([("a", 10), ("b", 1000), ("c", 5), (None, 985)])
     assert due["a"] == 30 and due["c"] == 15 and due["b"] == pytest.approx(2 * due[None]) and sum(due.values()) == pytest.approx(2000)
