@@ -6,6 +6,7 @@ that changed are active next. States and edges lie in the shared checkpoint fold
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
@@ -27,9 +28,9 @@ class Run:
 
 def run_supersteps(
     graph: PropertyGraph, init: dict[str, Column], message: Column, fold: Callable[[Column], Column], update: dict[str, Column], active: Column,
-    max_iter: int = 100, send: str = "active", combine: str = "folded", residual: Column | None = None, until: float | None = None, every: int = 1,
+    max_iter: int | None = None, send: str = "active", combine: str = "folded", residual: Column | None = None, until: float | None = None, every: int = 1,
 ) -> Run:
-    """Run rounds until nobody is active, the summed ``residual`` is below ``until``, or ``max_iter``.
+    """Run rounds until nobody is active, the summed ``residual`` is below ``until``, or for ``max_iter`` rounds where so many are named (for runs of a fixed length; the last round's counts show who is still active).
 
     ``message`` reads ``s.<state>`` of the sender and ``e.<edge>``; ``update`` and ``active`` read state columns, ``got`` (the folded message, null for none) and, in ``active``
     and ``residual``, updated columns as ``new_<name>``. ``combine="grouped_list"`` gathers messages before folding them (a baseline: it needs a vertex's messages in memory).
@@ -38,7 +39,7 @@ def run_supersteps(
     edges = cut(graph.edges.select("src", "dst", F.struct(*graph.edges.columns).alias("e")))
     state = cut(graph.vertices.select("id", *(c.alias(n) for n, c in init.items()), F.lit(True).alias("active")))
     total, rounds, names = state.count(), [], list(init)
-    for k in range(1, max_iter + 1):
+    for k in itertools.count(1) if max_iter is None else range(1, max_iter + 1):
         senders = state.filter("active") if send == "active" else state
         sent = edges.join(senders.select(F.col("id").alias("src"), F.struct("id", *names).alias("s")), "src").select(F.col("dst").alias("id"), message.alias("m")).filter("m IS NOT NULL")
         if combine == "folded":
@@ -109,7 +110,7 @@ def _rank_uniform(g: PropertyGraph, ends: DataFrame, damping: float, rounds: int
     return Run(state, log)
 
 
-def connected_components(graph: PropertyGraph, pick: str = "max", method: str = "spread", mode: str = "fold", max_iter: int = 200, send: str = "active", combine: str = "folded") -> Run:
+def connected_components(graph: PropertyGraph, pick: str = "max", method: str = "spread", mode: str = "fold", max_iter: int | None = None, send: str = "active", combine: str = "folded") -> Run:
     """Weak components; ``state`` has ``id, component``, the largest (or smallest) id of each.
 
     ``spread``: labels travel an edge a round. ``contract``: logarithmic rounds, for long paths. ``mode="overwrite"`` leaves the own label out of the fold and
@@ -122,19 +123,21 @@ def connected_components(graph: PropertyGraph, pick: str = "max", method: str =
             return Run(every.withColumnRenamed("low", "component"))
         top = every.groupBy("low").agg(F.max("id").alias("component"))
         return Run(every.join(top, "low").select("id", "component"))
+    if mode == "overwrite" and max_iter is None:
+        raise ValueError("overwrite may never settle: max_iter is needed")
     best, fold = (F.greatest, F.max) if pick == "max" else (F.least, F.min)
     new = best("component", "got") if mode == "fold" else F.coalesce("got", "component")
     g = PropertyGraph(graph.vertices.select("id"), graph.edges.select("src", "dst")).symmetrize()
     return run_supersteps(g, {"component": F.col("id")}, F.col("s.component"), fold, {"component": new}, F.col("new_component") != F.col("component"), max_iter, "all" if mode == "overwrite" else send, combine)
 
 
-def max_ancestor(graph: PropertyGraph, max_iter: int = 200) -> Run:
+def max_ancestor(graph: PropertyGraph, max_iter: int | None = None) -> Run:
     """The largest id that reaches each vertex, its own included; ``state`` has ``id, label``."""
     g = PropertyGraph(graph.vertices.select("id"), graph.edges.select("src", "dst").distinct())
     return run_supersteps(g, {"label": F.col("id")}, F.col("s.label"), F.max, {"label": F.greatest("label", "got")}, F.col("new_label") != F.col("label"), max_iter)
 
 
-def hop_distance(graph: PropertyGraph, landmarks: list, max_iter: int = 200) -> Run:
+def hop_distance(graph: PropertyGraph, landmarks: list, max_iter: int | None = None) -> Run:
     """Fewest edges from any landmark; null where none reaches. ``state`` has ``id, hops``."""
     start = F.when(F.col("id").isin(landmarks), 0).cast("bigint")
     new = F.least("hops", "got")
@@ -151,7 +154,7 @@ def strongly_connected_components(graph: PropertyGraph, max_outer: int = 50) ->
         colour = max_ancestor(PropertyGraph(rest, edges)).state.select("id", "label")
         c = lambda end, name: colour.select(F.col("id").alias(end), F.col("label").alias(name))
         inside = edges.join(c("src", "a"), "src").join(c("dst", "b"), "dst").filter("a = b").select(F.col("dst").alias("src"), F.col("src").alias("dst"))  # reversed
-        back = run_supersteps(PropertyGraph(colour, inside), {"label": F.col("label"), "hit": F.col("id") == F.col("label")}, F.when(F.col("s.hit"), F.lit(True)), F.max, {"hit": F.col("hit") | F.coalesce("got", F.lit(False))}, F.col("new_hit") != F.col("hit"), 500)
+        back = run_supersteps(PropertyGraph(colour, inside), {"label": F.col("label"), "hit": F.col("id") == F.col("label")}, F.when(F.col("s.hit"), F.lit(True)), F.max, {"hit": F.col("hit") | F.coalesce("got", F.lit(False))}, F.col("new_hit") != F.col("hit"))
         done = cut(back.state.filter("hit").select("id", F.col("label").alias("component")))
         settled = done if settled is None else settled.unionByName(done)
         rest = cut(rest.join(done, "id", "left_anti"))
@@ -190,11 +193,11 @@ def label_propagation(graph: PropertyGraph, rounds: int) -> DataFrame:
     return state
 
 
-def k_core(graph: PropertyGraph, k: int, max_iter: int = 200) -> DataFrame:
+def k_core(graph: PropertyGraph, k: int) -> DataFrame:
     """Ids of the largest part in which every vertex has ``k`` neighbours."""
     e = cut(graph.canonical().edges)
     before = e.count()
-    for _ in range(max_iter):
+    while True:
         strong = e.select(F.explode(F.array("src", "dst")).alias("id")).groupBy("id").agg(F.count("*").alias("d")).filter(F.col("d") >= k).select("id")
         e = cut(e.join(strong.withColumnRenamed("id", "src"), "src", "left_semi").join(strong.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst"))
         now = e.count()

@@ -47,6 +47,23 @@ def test_strong_components_and_ancestors(h):
     assert pairs(S.max_ancestor(h).state, "id", "label") == {1: 4, 2: 4, 3: 4, 4: 4, 5: 5}
 
 
+def test_deep_graphs_settle(spark, monkeypatch):
+    def kept(df):  # rounds without files: the number of rounds is what is tested
+        return spark.createDataFrame(df.toArrow()) if df.columns else df
+
+    monkeypatch.setattr(S, "cut", kept)
+    n = 206
+    g = G.PropertyGraph.from_edges(spark.range(n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).coalesce(1))
+    assert pairs(S.hop_distance(g, [0]).state, "id", "hops") == {k: k for k in range(n + 1)}
+    ends = spark.range(2 * n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).coalesce(1)
+    assert S.k_core(G.PropertyGraph.from_edges(ends), 2).collect() == []
+
+
+def test_overwrite_needs_a_length(h):
+    with pytest.raises(ValueError):
+        S.connected_components(h, mode="overwrite")
+
+
 def test_long_path_takes_few_rounds_contracted(spark):
     e = spark.range(200).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"))
     assert {r["component"] for r in star_components(e).collect()} == {0}
