@@ -36,6 +36,7 @@ _DIGITS = re.compile(r"[0-9]")
 _TOKEN = re.compile(r"[^\x20\x09-\x0D]*[0-9][^\x20\x09-\x0D]*")
 _BEFORE = re.compile(r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+$")
 _SPLIT = re.compile(r"[^\x20\x09-\x0D]+")
+_BLANKS = frozenset(" \t\n\x0b\x0c\r")
 Span = tuple[int, int]
 
 
@@ -86,8 +87,22 @@ def base_spans(text: str) -> list[list[Span]]:
     return [mail, addresses(text), cards, phones]
 
 
+def token_starts(text: str, spans: list[Span]) -> list[int]:
+    """For each span, in order of place, where the token begins that it begins in: signs before a span belong to its token. Linear: no sign is passed twice."""
+    out, last, begin = [], 0, 0
+    for a, _ in spans:
+        at = a
+        while at > last and text[at - 1] not in _BLANKS:
+            at -= 1
+        if at > last:
+            begin = at
+        out.append(begin)
+        last = a
+    return out
+
+
 def context(text: str, start: int) -> tuple[str, str] | None:
-    """The two words before a place, lower-cased; None without two, or with a long one."""
+    """The two words before a token's start, lower-cased; None without two, or with a long one."""
     m = _BEFORE.search(text, max(0, start - 4 * LONG), start)
     return (m[1].lower(), m[2].lower()) if m and len(m[1]) <= LONG and len(m[2]) <= LONG else None
 
@@ -117,17 +132,22 @@ def _texts(docs: DataFrame, text: str) -> DataFrame:
 
 
 def occurrences(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``pattern, instance, seed, n``: how often each identifier follows each context, ``seed`` if a fixed pattern found it."""
+    """``pattern, instance, seed, n``: how often each identifier follows each context, ``seed`` if a fixed pattern found it.
+
+    A context is what stands before the token; of several seeds in one token the first counts, so that an occurrence counts once.
+    """
 
     def make():
         def each(batch: pa.RecordBatch) -> pa.RecordBatch:
             n: Counter = Counter()
             for t in batch.column(0).to_pylist():
                 found = base_spans(t)
-                for spans, seed in ((sum(found, []), True), (identifiers(t, found), False)):
-                    for a, b in spans:
-                        if c := context(t, a):
+                for spans, seed in ((sorted(sum(found, [])), True), (identifiers(t, found), False)):
+                    last = -1
+                    for (a, b), at in zip(spans, token_starts(t, spans), strict=True):
+                        if at != last and (c := context(t, at)):
                             n[f"{c[0]} {c[1]}", t[a:b].lower(), seed] += 1
+                        last = at
             cols = zip(*n, strict=True) if n else ([], [], [])
             return pa.RecordBatch.from_arrays([*(pa.array(c, kind) for c, kind in zip(cols, (pa.string(), pa.string(), pa.bool_()), strict=True)), pa.array(n.values(), pa.int64())], ["pattern", "instance", "seed", "n"])
 
@@ -176,8 +196,10 @@ def bootstrap(docs: DataFrame, text: str = "text", confidence: float = CONFIDENC
 def all_spans(text: str, patterns: Iterable[str]) -> list[list[Span]]:
     """Base spans, then those that patterns add."""
     found = base_spans(text)
-    more = [s for s in identifiers(text, found) if (c := context(text, s[0])) and f"{c[0]} {c[1]}" in patterns] if patterns else []
-    return [*found, more]
+    if not patterns:
+        return [*found, []]
+    more = identifiers(text, found)
+    return [*found, [s for s, at in zip(more, token_starts(text, more), strict=True) if (c := context(text, at)) and f"{c[0]} {c[1]}" in patterns]]
 
 
 def _joined(spans: list[list[Span]], names: tuple[str, ...]) -> str:

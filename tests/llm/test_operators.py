@@ -265,5 +265,17 @@ def test_personal_data_contexts(spark, docs, empty):
     assert pii.bootstrap(empty) == {} and len(pii.find(docs, {}).collect()) == len(TEXTS) + 2
 
 
+def test_personal_data_behind_signs(spark):
+    forms = {"(AB-77123-X)": (1, 11), "#AB77123": (1, 8), '"AB77123"': (1, 8), "id=AB77123": (0, 10), "AB-77123-X,": (0, 10)}
+    rows = [(k, f"mill stone please write to <user{k}@mail.example.com> or ask") for k in range(6)] + [(10 + k, f"so please write to {x} today") for k, x in enumerate(forms)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string")
+    model = pii.bootstrap(d)
+    assert set(model) == {"write to"}
+    got = {r.doc_id: r.spans for r in pii.find(d, model).collect()}
+    assert [got[10 + k] for k in range(len(forms))] == [f"context:{19 + a}:{19 + b}" for a, b in forms.values()]
+    t = "to \"a@b.c,d@e.f\"\t(x1) y"
+    assert pii.token_starts(t, [(4, 9), (10, 15), (18, 20), (22, 23)]) == [3, 3, 17, 22]
+
+
 def test_remainders():
     assert zlib.crc32(b"17") % 4 in range(4)
