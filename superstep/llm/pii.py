@@ -10,21 +10,25 @@ from __future__ import annotations
 
 import hashlib
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterable
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from superstep.llm.common import map_batches
 from superstep.plans.lineage import cut
 
 KINDS = ("email", "ip", "card", "phone")
-#: Confidence and distinct instances that a pattern needs, turns of scoring, patterns in the model at most (the best by support).
+#: Confidence and distinct instances that a pattern needs, turns of scoring, accepted patterns in the model at most (more are an error).
 CONFIDENCE, SUPPORT, TURNS, MAX_PATTERNS = 0.5, 3, 3, 100_000
 #: A longer word is no context.
 LONG = 64
+#: Bits of the filter that keeps most other contexts out of the totals.
+FILTER = 1 << 22
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -35,7 +39,6 @@ _HINT = re.compile(r"[0-9@]")
 _DIGITS = re.compile(r"[0-9]")
 _TOKEN = re.compile(r"[^\x20\x09-\x0D]*[0-9][^\x20\x09-\x0D]*")
 _BEFORE = re.compile(r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+$")
-_SPLIT = re.compile(r"[^\x20\x09-\x0D]+")
 _BLANKS = frozenset(" \t\n\x0b\x0c\r")
 Span = tuple[int, int]
 
@@ -156,31 +159,50 @@ def occurrences(docs: DataFrame, text: str = "text") -> DataFrame:
     return map_batches(_texts(docs, text), make, "pattern string, instance string, seed boolean, n bigint").groupBy("pattern", "instance").agg(F.max("seed").alias("seed"), F.sum("n").alias("n"))
 
 
-def totals(docs: DataFrame, patterns: Iterable[str], text: str = "text") -> DataFrame:
-    """``pattern, total``: how often each context stands before any word, in all documents."""
-    wanted = frozenset(tuple(p.split(" ")) for p in patterns)
+def _slot(pattern: Column) -> Column:
+    return (F.crc32(F.substring_index(pattern, " ", 1).cast("binary")) * 31 + F.crc32(F.substring_index(pattern, " ", -1).cast("binary"))) % FILTER
+
+
+def totals(docs: DataFrame, patterns: DataFrame, text: str = "text") -> DataFrame:
+    """``pattern, total`` for the contexts in ``patterns``: how often each stands before any word, in all documents.
+
+    Exact for any number of patterns: a filter of ``FILTER`` bits (all that passes through the driver) keeps most other contexts
+    from being counted, and a join leaves out the rest. With many patterns more is counted, nothing is lost.
+    """
+    bits = patterns.select(_slot(F.col("pattern")).alias("slot")).groupBy(F.floor(F.col("slot") / 32).cast("int").alias("at"))
+    flags = np.zeros(FILTER // 32, np.uint32)
+    for r in bits.agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), (F.col("slot") % 32).cast("int"))).alias("bits")).collect():
+        flags[r["at"]] = r["bits"]
+    packed = flags.astype("<u4").tobytes()
 
     def make():
+        wanted = np.unpackbits(np.frombuffer(packed, np.uint8), bitorder="little").view(bool)
+
         def each(batch: pa.RecordBatch) -> pa.RecordBatch:
             n: Counter = Counter()
             for t in batch.column(0).to_pylist():
-                words = _SPLIT.findall(t.lower())
-                n.update(filter(wanted.__contains__, zip(words, words[1:-1], strict=False)))
-            return pa.RecordBatch.from_arrays([pa.array([f"{a} {b}" for a, b in n], pa.string()), pa.array(n.values(), pa.int64())], ["pattern", "total"])
+                words = t.lower().encode().split()  # on bytes: ASCII white space only
+                codes = np.fromiter(map(zlib.crc32, words), np.int64, len(words))
+                hits = np.flatnonzero(wanted[(codes[:-2] * 31 + codes[1:-1]) % FILTER]).tolist()
+                n.update([(words[k], words[k + 1]) for k in hits])
+            return pa.RecordBatch.from_arrays([pa.array([f"{a.decode()} {b.decode()}" for a, b in n], pa.string()), pa.array(n.values(), pa.int64())], ["pattern", "total"])
 
         return each
 
-    return map_batches(_texts(docs, text), make, "pattern string, total bigint").groupBy("pattern").agg(F.sum("total").alias("total"))
+    counted = map_batches(_texts(docs, text), make, "pattern string, total bigint").groupBy("pattern").agg(F.sum("total").alias("total"))
+    return counted.join(patterns.select("pattern"), "pattern", "left_semi")
 
 
 def bootstrap(docs: DataFrame, text: str = "text", confidence: float = CONFIDENCE, support: int = SUPPORT, turns: int = TURNS, max_patterns: int = MAX_PATTERNS) -> dict[str, float]:
-    """Accepted patterns and their confidence. Counts cover every document; the model has ``max_patterns`` patterns at most."""
+    """Accepted patterns and their confidence. Counts cover every document, and every pattern with support is scored, in Spark; only accepted ones reach the driver.
+
+    More than ``max_patterns`` accepted ones are an error.
+    """
     graph = cut(occurrences(docs, text))
-    often = graph.groupBy("pattern").agg(F.count("*").alias("k")).filter(F.col("k") >= support).orderBy(F.desc("k"), "pattern").limit(max_patterns)
-    names = [r["pattern"] for r in often.collect()]
-    if not names:
+    often = cut(graph.groupBy("pattern").agg(F.count("*").alias("k")).filter(F.col("k") >= support))
+    if not often.take(1):
         return {}
-    total = totals(docs, names, text)
+    total = totals(docs, often, text)
     edges = cut(graph.join(total, "pattern").select("pattern", "instance", "seed", "n", "total"))
     known = edges.select("instance", F.col("seed").cast("double").alias("belief")).groupBy("instance").agg(F.max("belief").alias("belief"))
     for _ in range(turns):
@@ -190,7 +212,10 @@ def bootstrap(docs: DataFrame, text: str = "text", confidence: float = CONFIDENC
         trusted = cut(scored.filter(F.col("k") >= support).select("pattern", F.least("trust", F.lit(1.0)).alias("trust")))
         doubt = F.sum(F.log(1 - F.least(F.coalesce("trust", F.lit(0.0)), F.lit(0.999))))
         known = cut(edges.join(trusted, "pattern", "left").groupBy("instance").agg(F.greatest(F.max(F.col("seed").cast("double")), 1 - F.exp(doubt)).alias("belief")))
-    return {r["pattern"]: r["trust"] for r in trusted.filter(F.col("trust") >= confidence).collect()}
+    accepted = trusted.filter(F.col("trust") >= confidence).limit(max_patterns + 1).collect()
+    if len(accepted) > max_patterns:
+        raise ValueError(f"more than {max_patterns} accepted patterns")
+    return {r["pattern"]: r["trust"] for r in accepted}
 
 
 def all_spans(text: str, patterns: Iterable[str]) -> list[list[Span]]:

@@ -277,5 +277,15 @@ def test_personal_data_behind_signs(spark):
     assert pii.token_starts(t, [(4, 9), (10, 15), (18, 20), (22, 23)]) == [3, 3, 17, 22]
 
 
+def test_personal_data_rare_contexts(spark):
+    rows = [(k, f"mill stone of the R{k:06d} river and also in to B{k:06d} bread") for k in range(40)] + [(100 + k, f"stone please write to user{k}@mail.example.com or ask") for k in range(3)] + [(200, "Ünd ÉTÉ writé to x")]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert set(pii.bootstrap(d, max_patterns=1)) == {"write to"}
+    with pytest.raises(ValueError):
+        pii.bootstrap(d, max_patterns=0)
+    wanted = spark.createDataFrame([("of the",), ("write to",), ("ünd été",), ("not there",)], "pattern string")
+    assert {r.pattern: r.total for r in pii.totals(d, wanted).collect()} == {"of the": 40, "write to": 3, "ünd été": 1}
+
+
 def test_remainders():
     assert zlib.crc32(b"17") % 4 in range(4)
