@@ -195,16 +195,71 @@ def test_toxicity_learns_terms(spark, docs, empty):
 
 
 def test_urls(spark):
-    rows = ["https://A.Example.com/en/7?x", "http://example.com/en/1", "https://b.net/de/1#y", "https://example.net/de/8", "ftp://x.org", None, "nonsense", "https://www.casino-win.example.com/fr/1", "https://notcom/en/", "https://com/en/"]
+    rows = ["https://A.Example.com/en/7?x", "http://example.com/en/1", "https://b.net/de/1#y", "https://example.net/de/8", "ftp://x.org", None, "nonsense", "https://www.lucky-casino.info/bonus", "https://notcom/en/", "https://com/en/"]
     got = {r.page_id: r for r in urls.judge(spark.createDataFrame(list(enumerate(rows)), "page_id bigint, url string"), RULES).collect()}
     assert [(got[k].host, got[k].path, got[k].rule) for k in range(10)] == [
         ("a.example.com", "/en/7", "example.com/en/7"), ("example.com", "/en/1", "com/en/"), ("b.net", "/de/1", "net/de/"), ("example.net", "/de/8", "example.net/de/8"), ("x.org", "", None),
-        ("", "", None), ("", "", None), ("www.casino-win.example.com", "/fr/1", None), ("notcom", "/en/", None), ("com", "/en/", "com/en/"),
+        ("", "", None), ("", "", None), ("www.lucky-casino.info", "/bonus", None), ("notcom", "/en/", None), ("com", "/en/", "com/en/"),
     ]
-    assert [got[k].verdict for k in (0, 1, 7)] == ["allow", "block", "block"]
-    bad = [urls.grams(*urls.parse(u)) for u, y in urls.labelled() if y]
+    assert [got[k].verdict for k in (0, 1, 2, 3, 7)] == ["allow", "block", "allow", "block", "block"]
     w, b = urls.train()
-    assert np.mean([w[x].sum() / np.sqrt(len(x)) + b > 0 for x in bad]) > 0.99
+    assert all(r.score == pytest.approx(1 / (1 + np.exp(-(sum(w[x] for x in brute_buckets(r.host, r.path)) / len(brute_buckets(r.host, r.path)) ** 0.5 + b)))) for r in got.values())
+
+
+def brute_buckets(host: str, path: str) -> set:
+    out = set()
+    for kind, s in (("h", "^" + host + "$"), ("p", "^" + path + "$")):
+        for n in (3, 4, 5):
+            out |= {zlib.crc32((kind + s[k : k + n]).encode()) % urls.BUCKETS for k in range(len(s)) if k + n <= len(s) or k == 0}
+    return out
+
+
+def test_url_table_holds_no_host_of_the_tables(spark):
+    own = {urls.parse(u)[0] for u, _ in urls.labelled()}
+    stems = {h.rsplit(".", 1)[0].rsplit(".", 1)[-1] for h in own}
+    judged = {urls.parse(r.url)[0] for sf in ("sf0.001", "sf0.01", "sf0.1") for r in spark.read.parquet(f"/root/testdata/{sf}/pages.parquet").select("url").distinct().collect()}
+    assert judged and not own & judged
+    assert not stems & {part for h in judged for part in h.split(".")[:-2]} - {"www", "m", "blog"}
+
+
+def test_url_gradient_and_unseen_sites():
+    rng = np.random.default_rng(2)
+    w, bias, x = rng.normal(size=urls.BUCKETS), 0.3, np.array([3, 70, 500, 9000])
+    for y in (0, 1):
+        _, own, g = urls.loss(w, bias, x, y, 0.1)
+        for k, at in enumerate(x):
+            up, down = w.copy(), w.copy()
+            up[at], down[at] = up[at] + 1e-5, down[at] - 1e-5
+            assert own[k] == pytest.approx((urls.loss(up, bias, x, y, 0.1)[0] - urls.loss(down, bias, x, y, 0.1)[0]) / 2e-5, abs=1e-6)
+        assert g == pytest.approx((urls.loss(w, bias + 1e-5, x, y, 0.1)[0] - urls.loss(w, bias - 1e-5, x, y, 0.1)[0]) / 2e-5, abs=1e-6)
+    rows, part = urls.labelled(), lambda u: zlib.crc32(urls.parse(u)[0].encode()) % 4
+    w, b = urls.learn([r for r in rows if part(r[0])])
+    judged = [(y, urls.probability(w, b, *urls.parse(u)) >= urls.THRESHOLD) for u, y in rows if not part(u)]
+    assert np.mean([p for y, p in judged if y]) > 0.9 and np.mean([p for y, p in judged if not y]) < 0.02
+
+
+def test_url_rules_against_brute_force():
+    rng = np.random.default_rng(4)
+    names, heads = ["a", "b", "a.b", "b.a", "a.b.a", "b.b", "ab"], ["", "/", "/x", "/x/y", "/y"]
+    chosen = [(str(rng.choice(["allow", "block"])), h, p) for h in names[:6] for p in heads if rng.random() < 0.5]
+    known = urls.Rules(chosen)
+    for _ in range(2000):
+        host, path = ".".join(rng.choice(["a", "b", "ab", ""], rng.integers(1, 6))), str(rng.choice(["", "/", "/x", "/x/y/z", "/yy"]))
+        fits = [(len(h) + len(p), len(h), h + p, v) for v, h, p in chosen if (host == h or host.endswith("." + h)) and path.startswith(p)]
+        assert known.match(host, path) == (max(fits)[2:] if fits else (None, None))
+    assert urls.Rules([]).match("a.b", "/") == (None, None)
+
+
+def test_urls_odd_rows(spark):
+    long = "https://" + "a." * 300_000 + "example.com/en/7" + "z" * 300_000
+    rows = [(None, "https://x.org/es/1", "h", 1.0), (1, long, "h", 1.0), (1, long, "h", 1.0), (2, "://", None, None), (3, "", "", 0.0), (4, "https:///p?q", "", 0.0), (5, "https://h#f?/x", "", 0.0)]
+    df = spark.createDataFrame(rows, "page_id bigint, url string, host string, score double")
+    got = urls.judge(df, RULES).collect()
+    assert Counter(r.page_id for r in got) == {None: 1, 1: 2, 2: 1, 3: 1, 4: 1, 5: 1}
+    by = {r.page_id: r for r in got}
+    assert by[None].rule == "org/es/" and by[1].rule == "example.com/en/7" and by[1].path == "/en/7" + "z" * 300_000
+    assert [(by[k].host, by[k].path) for k in (2, 3, 4, 5)] == [("", ""), ("", ""), ("", "/p"), ("h", "")]
+    assert urls.judge(df.filter("false"), RULES).collect() == []
 
 
 def test_url_rules_verdicts(spark):
