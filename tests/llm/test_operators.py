@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from superstep.llm import bpe, knn, langid, licences, mixing, pii, quality, simhash, toxicity, urls
+from superstep.llm.common import remainder_is
 from superstep.llm.queries import RULES, vocabulary_path
 
 WORDS = "the of and to in is that it for was stone river mill bread light cloud".split()
@@ -190,8 +191,67 @@ def test_toxicity_learns_terms(spark, docs, empty):
     assert len(odd) == len(TEXTS) + 2 and all(0 <= r.score <= 1 for r in odd)
     flat = toxicity.learn(d, labels.filter("false"), F.lit(True))
     assert len({r.score for r in toxicity.score(d, flat).collect()}) == 1
-    text = "Ab abcdefg abcdefg"
-    assert len(toxicity.terms([text, "", text])[0]) == 5 and len(toxicity.terms([text, "", text])[1]) == 0
+
+
+def brute_terms(text: str) -> set:
+    words = re.findall(r"[^\W\d_]+", text.lower())
+    begun = Counter((n, w[:n]) for w in words for n in toxicity.BEGINNINGS if len(w) > n)
+    return {("word", w) for w in words} | {("begins", *b) for b in begun} | {("dense", *b) for b, k in begun.items() if k >= 2 and k * toxicity.DENSE >= len(words)}
+
+
+def test_toxicity_terms():
+    texts = ["Ab abcdefg abcdefg", "", prose(8, 300), "stones stony " + prose(9, 400), "é1é2 ÉÉÉÉÉÉ"]
+    found = toxicity.terms(texts)
+    assert [len(x) for x in found] == [len(brute_terms(t)) for t in texts]  # no two of these few share a bucket
+    short = toxicity.CHUNK
+    try:
+        toxicity.CHUNK = 64
+        assert all((a == b).all() for a, b in zip(found, toxicity.terms(texts), strict=True))
+    finally:
+        toxicity.CHUNK = short
+
+
+def test_toxicity_score_and_gradient():
+    rng = np.random.default_rng(6)
+    w, v, bias, rows, y = rng.normal(size=12), rng.normal(size=(12, 4)), -0.4, [np.array([0, 3, 5]), np.array([2]), np.array([1, 3, 4, 7, 11])], np.array([1.0, 0.0, 1.0])
+
+    def plain(w, v, bias):
+        z = [bias + sum(w[i] for i in x) + sum(float(v[i] @ v[j]) for i in x for j in x if i < j) / len(x) ** 0.5 for x in rows]
+        return sum(np.log1p(np.exp(-a)) if k else np.log1p(np.exp(a)) for a, k in zip(z, y, strict=True)), z
+
+    total, at, gw, gf, gb = toxicity.gradient(w, v, bias, rows, y)
+    assert total == pytest.approx(plain(w, v, bias)[0]) and at.tolist() == [0, 1, 2, 3, 4, 5, 7, 11]
+    assert [toxicity.Machine(bias, w, v, None)._of(x) for x in rows] == pytest.approx([1 / (1 + np.exp(-z)) for z in plain(w, v, bias)[1]])
+    for k, i in enumerate(at):
+        step = np.eye(12)[i] * 1e-5
+        assert gw[k] == pytest.approx((plain(w + step, v, bias)[0] - plain(w - step, v, bias)[0]) / 2e-5, abs=1e-5)
+        for f in range(4):
+            step = np.zeros((12, 4))
+            step[i, f] = 1e-5
+            assert gf[k, f] == pytest.approx((plain(w, v + step, bias)[0] - plain(w, v - step, bias)[0]) / 2e-5, abs=1e-5)
+    assert gb == pytest.approx((plain(w, v, bias + 1e-5)[0] - plain(w, v, bias - 1e-5)[0]) / 2e-5, abs=1e-5)
+
+
+def test_toxicity_learns_interactions(spark):
+    """Toxic is one of two words, not both: no word tells alone, and weights alone fail."""
+    rng = np.random.default_rng(1)
+    marks = rng.random((3000, 2)) < 0.5
+    rows = [(k, " ".join(rng.permutation([*rng.choice(WORDS, 30), *(["scumbag"] if a else []), *(["villagers"] if b else [])])), int(a != b)) for k, (a, b) in enumerate(marks.tolist())]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string, toxic int")
+    machine = toxicity.learn(d, d, F.col("doc_id") < 2000)
+    got = {r.doc_id: r.score for r in toxicity.score(d, machine).collect()}
+    assert np.mean([(got[k] >= 0.5) == bool(y) for k, _, y in rows[2000:]]) > 0.98
+    own, y = toxicity.terms([t for _, t, _ in rows[:2000]]), np.array([y for *_, y in rows[:2000]], np.float32)
+    linear = toxicity.fit(own, y, np.flatnonzero(machine.known), factors=0)
+    assert np.mean([(s >= 0.5) == bool(y) for s, (*_, y) in zip(linear.scores([t for _, t, _ in rows[2000:]]), rows[2000:], strict=True)]) < 0.8  # three of the four cases are the most that weights can get right
+
+
+def test_toxicity_on_held_out_rows(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    machine = toxicity.learn(docs, labels, ~remainder_is(labels["doc_id"], 3, 1))
+    truth = {r.doc_id: r.y for r in labels.filter(remainder_is(labels["doc_id"], 3, 1)).groupBy("doc_id").agg(F.max("toxic").alias("y")).collect()}
+    got = {r.doc_id: r.score >= 0.7 for r in toxicity.score(docs.join(labels.select("doc_id").distinct(), "doc_id", "left_semi"), machine).collect()}
+    assert np.mean([got[k] for k, y in truth.items() if y]) > 0.88 and np.mean([got[k] for k, y in truth.items() if not y]) < 0.005
 
 
 def test_urls(spark):
