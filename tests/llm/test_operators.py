@@ -57,19 +57,60 @@ def test_bpe_odd_words():
     assert own.encode_all(texts) == [lib.encode(t, add_special_tokens=False).ids for t in texts]
 
 
-def test_knn_exact(spark):
+def brute_top(rows, is_query, k=5, dim=6):
+    """In Python's whole numbers; scores beyond a long are given as the nearest long, after ranking."""
+    whole = lambda x: int(np.floor(256 * x)) if abs(x) < 2.0**45 else int(x) * 256
+    own = [(i, [whole(x) for x in v] + [0] * (dim - len(v))) for i, v in rows if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
+    out = Counter()
+    for q, qv in {(i, tuple(v)) for i, v in own if is_query(i)}:
+        found = sorted(((-sum(a * b for a, b in zip(qv, v, strict=True)), i) for i, v in own if i != q))[:k]
+        out.update((q, p + 1, i, min(max(-s, -(2**63)), 2**63 - 1)) for p, (s, i) in enumerate(found))
+    return out
+
+
+@pytest.mark.parametrize("kw", [{}, {"pivots": 7, "group": 3, "block": 50}])
+def test_knn_exact(spark, kw):
     rng = np.random.default_rng(5)
     rows = [(int(k), [float(x) for x in v]) for k, v in enumerate(rng.normal(size=(400, 6)))]
-    rows += [(k, rows[0][1]) for k in range(400, 460)] + [(460, None), (461, [1.0, None]), (462, [float("nan")] * 6), (None, rows[1][1]), (463, [0.5, 0.5]), (464, [])]
-    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>").withColumn("score", F.lit(1))
-    own = {k: np.pad(np.floor(256 * np.array(v)), (0, 6 - len(v))).astype(int) for k, v in rows if k is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)}
-    want = {(q, p + 1, c, s) for q in own if q % 50 == 0 for p, (s, c) in enumerate(sorted(((int(own[q] @ own[c]), c) for c in own if c != q), key=lambda x: (-x[0], x[1]))[:5])}
-    for kw in ({}, {"pivots": 7, "group": 3, "block": 50}):
-        assert {(r.query_id, r.rank, r.vec_id, r.score) for r in knn.top_k(df, F.col("vec_id") % 50 == 0, **kw).collect()} == want
-    assert knn.top_k(df.filter("false"), F.col("vec_id") % 50 == 0).collect() == []
+    rows += [(k, rows[0][1]) for k in range(400, 460)] + [(460, None), (461, [1.0, None]), (462, [float("nan")] * 6), (None, rows[1][1]), (463, [0.5, 0.5]), (464, []), (450, [0.0] * 6), (50, rows[50][1]), (51, rows[50][1]), (51, rows[50][1])]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>").withColumn("score", F.lit(1)).withColumn("g", F.lit("x")).withColumn("dim", F.lit(2))
+    got = Counter((r.query_id, r.rank, r.vec_id, r.score) for r in knn.top_k(df.filter("vec_id <> 450 OR embedding[0] <> 0"), F.col("vec_id") % 50 == 0, **kw).collect())
+    want = brute_top([r for r in rows if r != (450, [0.0] * 6)], lambda i: i % 50 == 0)
+    assert got == want
+    zero = [(0, [0.0] * 6), *rows[1:60]]
+    assert Counter((r.query_id, r.rank, r.vec_id, r.score) for r in knn.top_k(spark.createDataFrame(zero, "vec_id bigint, embedding array<double>"), F.col("vec_id") == 0, **kw).collect()) == brute_top(zero, lambda i: i == 0)
+    assert knn.top_k(df.filter("false"), F.col("vec_id") % 50 == 0).collect() == [] == knn.top_k(df, F.lit(False)).collect()
     assert len(knn.top_k(df.filter("vec_id < 3"), F.col("vec_id") == 0).collect()) == 2
 
 
+def test_knn_huge_components(spark):
+    """Nothing is dropped, however long a vector; scores beyond a long keep their order."""
+    rng = np.random.default_rng(9)
+    rows = [(k, [float(x) for x in rng.normal(size=6)]) for k in range(150)]
+    rows += [(150 + k, [float(x) for x in rng.normal(size=6) * size]) for k, size in enumerate([1e6, 6e5, 1e12, 1e12, 1e18, 1e18, 1e30, -1e30, 1e150, 1e200, 3e307, 2.0**53 + 2])]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    want = brute_top(rows, lambda i: i % 10 == 0 or i >= 150)
+    for kw in ({}, {"pivots": 5, "group": 4, "block": 20}):
+        assert Counter((r.query_id, r.rank, r.vec_id, r.score) for r in knn.top_k(df, (F.col("vec_id") % 10 == 0) | (F.col("vec_id") >= 150), **kw).collect()) == want
+    four = spark.createDataFrame([(0, [1.0, 0.0]), (1, [600000.0, 1.0]), (2, [2.0, 0.0]), (3, [1.0, 5.0])], "vec_id bigint, embedding array<double>")
+    assert [r.vec_id for r in knn.top_k(four, F.col("vec_id") == 0).orderBy("rank").collect()] == [1, 2, 3]
+
+
+def test_knn_sends_only_what_can_matter(spark):
+    """Rows in clusters: a group of queries gets a small part of them, and the result is whole."""
+    rng = np.random.default_rng(3)
+    centres = rng.normal(size=(40, 16))
+    x = centres[rng.integers(40, size=4000)] + 0.05 * rng.normal(size=(4000, 16))
+    rows = [(k, [float(c) for c in v]) for k, v in enumerate(x)]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    plan = knn.prepare(df, F.col("vec_id") % 50 == 0, group=8)
+    assert plan.groups >= 8 and plan.pivots >= 60 and plan.kept_share() < 0.5
+    got = Counter((r.query_id, r.rank, r.vec_id, r.score) for r in knn.top_k(df, F.col("vec_id") % 50 == 0, group=8).collect())
+    own = np.floor(256 * x).astype(np.int64)
+    want = Counter((q, p + 1, i, -s) for q in range(0, 4000, 50) for p, (s, i) in enumerate(sorted((-int(s), i) for i, s in enumerate(own @ own[q]) if i != q)[:5]))
+    assert got == want
+
+
 def brute_grams(text: str) -> Counter:
     joined = " " + " ".join(re.findall(r"[^\W\d_]+", text.lower())) + " "
     return Counter(joined[k : k + n] for n in (1, 2, 3) for k in range(len(joined) - n + 1) if joined[k : k + n] != " ")
