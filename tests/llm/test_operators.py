@@ -166,6 +166,61 @@ def test_quality(docs, empty):
     assert len(rows) == len(TEXTS) + 1 and quality.judge(empty).collect() == []
 
 
+def quality_by_sql(rows) -> dict:
+    duckdb = pytest.importorskip("duckdb")
+    with duckdb.connect() as db:
+        db.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR, lang VARCHAR)")
+        db.executemany("INSERT INTO documents VALUES (?, ?, ?)", rows)
+        found = db.execute(quality.SQL)
+        names = [c[0] for c in found.description]
+        return {r[0]: dict(zip(names, r, strict=True)) for r in found.fetchall()}
+
+
+def test_quality_distances_reject(spark):
+    """Texts that pass the base rules and are rejected by a distance alone; a lone language and a null one are compared with all."""
+    rng = np.random.default_rng(12)
+    names = ["".join(rng.choice(list("abdeghiklmnorstu"), 6)) for _ in range(400)]
+    common = [w for w in quality.COMMON["en"]]
+
+    def clean(n: int) -> str:
+        return " ".join(str(rng.choice(common)) if rng.random() < 0.3 else str(rng.choice(names)) for _ in range(n))
+
+    rows = [(k, clean(int(rng.integers(120, 400))), "en") for k in range(80)]
+    junk = {
+        100: (" ".join(w + "$#" for w in clean(150).split()), "en"), 101: (" | ".join(str(rng.choice(names)) for _ in range(300)).replace(" |", ""), "en"),
+        102: (" ".join(f"#{k}$%" for k in range(150)), "xx"), 103: (" ".join(f"<{k}>&" for k in range(200)), None),
+    }
+    rows += [(k, t, lang) for k, (t, lang) in junk.items()] + [(200, clean(200), "yy"), (201, clean(200), None), (202, None, None), (203, "", "en"), (204, "short text", "zz")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string").withColumn("words", F.lit(1)).withColumn("failed", F.lit("x"))
+    got = {r.doc_id: r for r in quality.judge(df).collect()}
+    assert not any(got[k].base_failed for k in junk) and [k for k in junk if got[k].kept] == []
+    assert all(got[k].kept for k in [*range(80), 200, 201]) and got[200].js_words is not None
+    want = quality_by_sql(rows)
+    assert {k: (r.kept, r.base_failed, r.js_chars, r.js_words) for k, r in got.items()} == {k: (r["kept"], r["base_failed"], r["js_chars"], r["js_words"]) for k, r in want.items()}
+    # both distances of one text by hand
+    sums = [sum(x) for x in zip(*(histograms(t) for k, t, lang in rows if lang == "en" and k != 7 and not got[k].base_failed), strict=True)]
+    own = histograms(rows[7][1])
+    for name, part in (("js_chars", slice(0, 6)), ("js_words", slice(6, None))):
+        p, q = np.array(own[part]) / sum(own[part]), np.array(sums[part]) / sum(sums[part])
+        kl = lambda a, b: sum(x * np.log2(x / y) for x, y in zip(a, b, strict=True) if x)
+        assert got[7][name] == pytest.approx(((kl(p, (p + q) / 2) + kl(q, (p + q) / 2)) / 2) ** 0.5, abs=1e-6)
+
+
+def histograms(text: str) -> list[int]:
+    kinds = [("L", str.isalpha), ("d", lambda c: c in "0123456789"), ("s", lambda c: c in " \t\n\x0b\x0c\r"), ("#", lambda c: c in "#*$%&|<>"), ("m", lambda c: c in "!\"'()+,-./:;=?@[\\]^_`{}~")]
+    chars = [sum(1 for c in text if test(c)) for _, test in kinds]
+    words = text.split()
+    hits = [sum(w == c for w in words) for c in quality.WORDS]
+    return [*chars, len(text) - sum(chars), *hits, len(words) - sum(hits)]
+
+
+def test_quality_alone(spark):
+    """Without others there is no reference, and nothing is judged by distance."""
+    one = spark.createDataFrame([(1, "% $ # " * 10 + " ".join(f"w{k}" for k in range(60)), "en")], "doc_id bigint, text string, lang string")
+    r = quality.judge(one).first()
+    assert r.kept and r.js_chars is None and r.js_words is None
+
+
 def brute_print(text: str | None) -> int:
     words = (text or "").encode().lower().split()
     if not words:
