@@ -447,6 +447,54 @@ def test_mix_cell_ends_at_the_rest(spark):
     assert [sum(got[k][3] for k in ids) for ids in ((0, 1, 2), (3, 4, 5))] == [20, 40]
 
 
+def brute_copies(sizes: list[int], weights: list[float], target: float, most: int = 3) -> list[float]:
+    """Expected copies, by bisection of the level."""
+    low, high = 0.0, 1e9
+    for _ in range(200):
+        level = (low + high) / 2
+        if sum(s * min(most, level * w) for s, w in zip(sizes, weights, strict=True)) < target:
+            low = level
+        else:
+            high = level
+    return [min(most, low * w) for w in weights]
+
+
+def test_mix_includes_by_weight(spark):
+    """Over 200 sources alike, each with its own random numbers, every document is taken as often as its weight says."""
+    rng = np.random.default_rng(8)
+    sizes = [int(x) for x in rng.integers(1, 400, 60)]
+    rows = [(1000 * r + k, "w " * n, f"s{r:03d}") for r in range(200) for k, n in enumerate(sizes)]
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id bigint, text string, source string"), weights=(1,)).collect()
+    expected = brute_copies(sizes, [len(f"{n:b}") for n in sizes], sum(sizes))
+    assert min(expected) < 0.8 and max(expected) > 1.05
+    times, away = defaultdict(list), []
+    for r in got:
+        times[r.doc_id % 1000].append(r.taken / r.size)
+    for k, want in enumerate(expected):
+        part = want - int(want)
+        assert all(int(want) <= t <= int(want) + 1 for t in times[k]) and len(times[k]) == 200
+        away.append((np.mean(times[k]) - want) / (part * (1 - part) / 200) ** 0.5)
+    assert max(map(abs, away)) < 4 and np.mean(np.abs(away) < 3) > 0.95 and abs(np.mean(away)) < 0.5
+    by_source = Counter()
+    for r in got:
+        by_source[r.doc_id // 1000] += r.taken
+    assert all(abs(n - sum(sizes)) <= max(sizes) / 2 for n in by_source.values())
+
+
+def test_mix_with_odds(spark):
+    """Certain copies go out first, the level is solved again for the others, and odd weights are borne."""
+    rows = [(k, "w " * 10, "a", [50.0, 1.0, 1.0, None, float("nan"), -2.0, 0.0, 2.0][k % 8], 1) for k in range(80)] + [(100 + k, "w " * 10, "b", 1.0, 1) for k in range(200)] + [(None, f"no id {k}", "b", 1.0, 1) for k in range(5)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string, tilt double, size int")
+    got = mixing.mix(df, weights=(1,), odds="tilt", carry=("tilt",)).collect()
+    assert len(got) == len(rows)
+    in_a = [r for r in got if r.doc_id is not None and r.doc_id < 80]
+    target = in_a[0].target
+    assert all(r.taken == 30 for r in in_a if r.tilt == 50.0) and abs(sum(r.taken for r in in_a) - target) <= 5
+    expected = brute_copies([10] * 80, [{50.0: 50.0, 2.0: 2.0}.get(r.tilt, 1.0) for r in sorted(in_a, key=lambda r: r.doc_id)], target)
+    assert all(int(m) <= r.taken / 10 <= int(m) + 1 for m, r in zip(expected, sorted(in_a, key=lambda r: r.doc_id), strict=True))
+    assert sorted(map(str, mixing.mix(df, weights=(1,), odds="tilt", carry=("tilt",)).collect())) == sorted(map(str, got))
+
+
 def test_targets_reshare():
     due = mixing.targets([("a", 10), ("b", 1000), ("c", 5), (None, 985)])
     assert due["a"] == 30 and due["c"] == 15 and due["b"] == pytest.approx(2 * due[None]) and sum(due.values()) == pytest.approx(2000)
