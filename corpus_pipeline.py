@@ -30,9 +30,12 @@ def mask_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes it, and not at all if it doesn't; rows of one id are taken alike."""
-    taken = mixing.mix(docs).filter("taken > 0").groupBy(F.col("doc_id").alias("__id")).agg(F.max(F.col("taken") / F.col("size")).cast("int").alias("__copies"))
-    return docs.join(taken, docs["doc_id"].eqNullSafe(taken["__id"])).withColumn("__copy", F.explode(F.sequence(F.lit(1), "__copies"))).select(*docs.columns)
+    """Each document as often as the mix takes it, and not at all if it doesn't. Documents go through the mix whole, so nothing is joined by id."""
+    names = [f"__doc{k}" for k in range(len(docs.columns))]
+    whole = docs.select("*", *(F.col(c).alias(n) for c, n in zip(docs.columns, names, strict=True)))
+    taken = mixing.mix(whole, carry=tuple(names)).filter("taken > 0")
+    copies = taken.withColumn("__copy", F.explode(F.sequence(F.lit(1), (F.col("taken") / F.col("size")).cast("int"))))
+    return copies.select(*(F.col(n).alias(c) for c, n in zip(docs.columns, names, strict=True)))
 
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
