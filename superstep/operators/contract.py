@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from superstep.plans.lineage import cut
+from superstep.plans.lineage import cut, forget
 
 
 def _checksum(edges: DataFrame) -> tuple[int, int]:
@@ -35,6 +35,7 @@ def star_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_ro
         tied = smaller.filter("dst <> low").select(F.col("dst").alias("src"), F.col("low").alias("dst")).unionByName(least.select("src", F.col("low").alias("dst"))).distinct()
         new = cut(tied)
         after = _checksum(new)
+        forget(e)
         e = new
         if after == before:
             break

@@ -125,9 +125,15 @@ def _(spark, d):
     return S.connected_components(_graph("pair_basket")(spark, d)).state.select("id", "component")
 
 
+@query("w_g10_cc_spread", ORACLE_SQL["w_g10_cc_max"])
+def _(spark, d):
+    """Labels travel an edge a round."""
+    return S.connected_components(_graph("pair_basket")(spark, d), method="spread").state.select("id", "component")
+
+
 @query("w_g11_cc_min", _with("pair_basket", _SPREAD.format(rounds=40).replace("greatest", "least").replace("max(y", "min(y")))
 def _(spark, d):
-    return S.connected_components(_graph("pair_basket")(spark, d), pick="min").state.select("id", "component")
+    return S.connected_components(_graph("pair_basket")(spark, d), pick="min", method="spread").state.select("id", "component")
 
 
 @query("w_g12_cc_contract", ORACLE_SQL["w_g10_cc_max"])
@@ -137,7 +143,7 @@ def _(spark, d):
 
 @query("w_g12_cc_grouped", ORACLE_SQL["w_g10_cc_max"])
 def _(spark, d):
-    return S.connected_components(_graph("pair_basket")(spark, d), send="all", combine="grouped_list").state.select("id", "component")
+    return S.connected_components(_graph("pair_basket")(spark, d), method="spread", send="all", combine="grouped_list").state.select("id", "component")
 
 
 @query(
