@@ -138,11 +138,93 @@ def test_language(spark, docs, empty):
     assert got[14].lang_pred == min(names, key=lambda n: away[n]) and got[14].score == pytest.approx(1 - min(away.values()) / (langid.SIZE * len(own)))
 
 
+NOTICES = {
+    "MIT": "MIT License\n\nCopyright (c) 2020 A. N. Other\n\nPermission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files (the \"Software\"), to deal\nin the Software without restriction, including without limitation the rights\nto use, copy, modify, merge, publish, distribute, sublicense, and/or sell\ncopies of the Software, and to permit persons to whom the Software is\nfurnished to do so, subject to the following conditions:\n\nThe above copyright notice and this permission notice shall be included in all\ncopies or substantial portions of the Software.",
+    "GPL-3.0": "# This program is free software: you can redistribute it and/or modify\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation, either version 3 of the License, or\n# (at your option) any later version.\n#\n# This program is distributed in the hope that it will be useful,\n# but WITHOUT ANY WARRANTY; without even the implied warranty of\n# MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the\n# GNU General Public License for more details.\n#\n# You should have received a copy of the GNU General Public License\n# along with this program.  If not, see <https://www.gnu.org/licenses/>.",
+    "GPL-2.0": " * This program is free software; you can redistribute it and/or modify\n * it under the terms of the GNU General Public License as published by\n * the Free Software Foundation; either version 2 of the License, or\n * (at your option) any later version.\n *\n * This program is distributed in the hope that it will be useful,\n * but WITHOUT ANY WARRANTY; without even the implied warranty of\n * MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.",
+    "LGPL-3.0": "This library is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.\nThis library is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU Lesser General Public License for more details.",
+    "BSD-2-Clause": "Redistribution and use in source and binary forms, with or without\nmodification, are permitted provided that the following conditions are met:\n\n1. Redistributions of source code must retain the above copyright notice, this\n   list of conditions and the following disclaimer.\n2. Redistributions in binary form must reproduce the above copyright notice,\n   this list of conditions and the following disclaimer in the documentation\n   and/or other materials provided with the distribution.\n\nTHIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND\nANY EXPRESS OR IMPLIED WARRANTIES ARE DISCLAIMED.",
+    "Apache-2.0": "// Licensed under the Apache License, Version 2.0 (the \"License\");\n// you may not use this file except in compliance with the License.\n// You may obtain a copy of the License at\n//     http://www.apache.org/licenses/LICENSE-2.0",
+    "AGPL-3.0": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+}
+NOTICES["BSD-3-Clause"] = NOTICES["BSD-2-Clause"].replace("\n\nTHIS", "\n3. Neither the name of the copyright holder nor the names of its contributors\n   may be used to endorse or promote products derived from this software\n   without specific prior written permission.\n\nTHIS")
+
+
+def test_licence_notices_as_files_headers_and_inside(spark):
+    rows = [(f"{kind}/{name}", how(t)) for name, t in NOTICES.items() for kind, how in (("file", lambda t: t), ("header", lambda t: t + "\n\n" + prose(3, 5000)), ("inside", lambda t: prose(5, 3000) + "\n" + t + "\n" + prose(4, 3000)))]
+    rows += [(f"plain/{k}", prose(20 + k, 200)) for k in range(50)]
+    got = {r.path: r.licence for r in licences.scan(spark.createDataFrame(rows, "path string, text string")).collect()}
+    assert {p: x for p, x in got.items() if not p.startswith("plain")} == {p: p.split("/")[1] for p, _ in rows if not p.startswith("plain")}
+    assert {x for p, x in got.items() if p.startswith("plain")} == {None}
+
+
+def test_licence_cosine_by_hand(spark):
+    templates = [("A", "licensed under the stone terms"), ("B", "licensed under the river terms, version 2.0"), ("B2", "licensed under the river terms, version 2.0")]
+    texts = ["Licensed under the river terms v2\n" + prose(1, 30), "the stone and the licensed mill", None, "", "licensed under the stone terms", prose(2, 50)]
+    files = spark.createDataFrame([(f"f{k}", t) for k, t in enumerate(texts)], "path string, text string")
+    words = lambda t: [w for w in re.findall(r"[a-z0-9]+(?:[.-][a-z0-9]+)*", re.sub(r"\bv(?:ersion|\.)?[\s,]*([0-9])(?:\.0\b)?", r" version-\1 ", t.lower())) if len(w) > 1]
+    df = Counter(w for t in texts for w in set(words(t or "")))
+    n, held = licences.document_counts(files, templates)
+    assert n == len(texts) and held == {w: df[w] for w in {x for _, t in templates for x in words(t)} if df[w]}
+    known = {w for _, t in templates for w in words(t)}
+    idf = lambda w: np.log((1 + n) / (1 + (df[w] if w in known else 0))) + 1
+    vec = lambda ws: {w: k * idf(w) for w, k in Counter(ws).items()}
+
+    def cos(a, b):
+        size = lambda x: sum(v * v for v in x.values()) ** 0.5
+        return sum(v * b.get(w, 0) for w, v in a.items()) / (size(a) * size(b)) if a and b else 0.0
+
+    got = {r.path: r for r in licences.scan(files, templates=templates).collect()}
+    for k, t in enumerate(texts):
+        best = {name: 0.0 for name, _ in templates}
+        if t and re.search("licen[sc]e", t, re.I):
+            starts = [sum(len(words(x)) for x in t.split("\n")[:j]) for j, line in enumerate(t.split("\n")) if j == 0 or "icense" in line]
+            for name, own in templates:
+                best[name] = max(cos(vec(words(own)), vec(ws)) for ws in (words(t), *(words(t)[a : a + len(words(own))] for a in starts)))
+        close = [(len(words(own)), best[name], name) for name, own in templates if best[name] >= max(licences.COSINE, max(best.values()) - licences.CLOSE)]
+        want = max(close, key=lambda x: x[:2]) if close else (0, max(best.values()), None)
+        assert got[f"f{k}"].cosine == pytest.approx(want[1]) and got[f"f{k}"].licence == want[2]
+    assert got["f0"].licence == "B" and got["f4"].licence == "A"
+
+
 def test_licences(spark):
-    rows = [("a/LICENSE", "Released under the MIT License."), ("a/b/x", None), ("a/b/y", "Licensed under the Apache License, Version 2.0."), ("c/z", "nothing"), (None, ""), ("a/b/x", None)]
-    found = licences.inherit(licences.scan(spark.createDataFrame(rows, "path string, text string")), F.col("path").endswith("LICENSE")).collect()
+    long = prose(6, 30_000) + "\nReleased under the MIT License.\n" * 2000
+    rows = [("a/LICENSE", "Released under the MIT License."), ("a/b/x", None), ("a/b/y", "Licensed under the Apache License, Version 2.0."), ("c/z", "nothing"), (None, ""), ("a/b/x", None), ("d/long", long), ("LICENSE", None), ("a/e/LICENSE", "All rights reserved."), ("a/e/f/g", "")]
+    rows += [("h/LICENSE", "Released under the MIT License."), ("h/a-LICENSE", "Licensed under CC BY 4.0."), ("h/w", "")]
+    df = spark.createDataFrame(rows, "path string, text string").withColumn("licence", F.lit("x")).withColumn("cosine", F.lit(1)).withColumn("n", F.lit(2))
+    found = licences.inherit(licences.scan(df), F.col("path").endswith("LICENSE")).collect()
     got = Counter((r.path, r.licence, r.origin, r.from_dir) for r in found)
-    assert got == Counter({("a/LICENSE", "MIT", "own", None): 1, ("a/b/x", "MIT", "inherited", "a"): 2, ("a/b/y", "Apache-2.0", "own", None): 1, ("c/z", None, None, None): 1, (None, None, None, None): 1})
+    assert got == Counter({
+        ("a/LICENSE", "MIT", "own", None): 1, ("a/b/x", "MIT", "inherited", "a"): 2, ("a/b/y", "Apache-2.0", "own", None): 1, ("c/z", None, None, None): 1, (None, None, None, None): 1, ("d/long", "MIT", "own", None): 1,
+        ("LICENSE", None, None, None): 1, ("a/e/LICENSE", "Proprietary", "own", None): 1, ("a/e/f/g", "Proprietary", "inherited", "a/e"): 1,
+        ("h/LICENSE", "MIT", "own", None): 1, ("h/a-LICENSE", "CC-BY-4.0", "own", None): 1, ("h/w", "CC-BY-4.0", "inherited", "h"): 1,
+    })
+    assert licences.inherit(licences.scan(df.filter("false")), F.lit(True)).collect() == []
+
+
+def test_licence_inheritance_by_brute_force(spark):
+    rng = np.random.default_rng(11)
+    kinds = ["", "Released under the MIT License.", "Licensed under CC BY 4.0."]
+    rows = [("/".join(rng.choice(["a", "b", "c"], rng.integers(0, 4)).tolist() + [f"f{k}" if rng.random() < 0.7 else f"LICENSE{k}"]), str(rng.choice(kinds, p=[0.6, 0.2, 0.2]))) for k in range(150)]
+    scanned = licences.scan(spark.createDataFrame(rows, "path string, text string"))
+    own = {r.path: (r.licence, r.cosine) for r in scanned.collect()}
+    folder = lambda p: p.rpartition("/")[0]
+    given = {}
+    for p, (x, c) in own.items():
+        if x and "LICENSE" in p:
+            given[folder(p)] = min(given.get(folder(p), (0, "~")), (-c, x))
+
+    def above(d):
+        while True:
+            if d in given:
+                return given[d][1], d
+            if not d:
+                return None, None
+            d = folder(d)
+
+    for r in licences.inherit(scanned, F.col("path").contains("LICENSE")).collect():
+        want, at = above(folder(r.path))
+        assert (r.licence, r.origin, r.from_dir) == ((own[r.path][0], "own", None) if own[r.path][0] else (want, "inherited" if want else None, at))
 
 
 def brute_counts(text: str) -> tuple:
