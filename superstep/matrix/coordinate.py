@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 #: Sum and product of each semiring, and the value that is no entry.
 SEMIRINGS = {"plus_times": (F.sum, lambda a, b: a * b), "min_plus": (F.min, lambda a, b: a + b), "max_plus": (F.max, lambda a, b: a + b), "or_and": (F.max, lambda a, b: F.least(a, b))}
+#: Entries up to which a side is broadcast.
+BROADCAST_ENTRIES = 2_000_000
 
 
 def entries(df: DataFrame, duplicates: str = "sum") -> DataFrame:
@@ -17,7 +19,7 @@ def entries(df: DataFrame, duplicates: str = "sum") -> DataFrame:
 
 
 def multiply(a: DataFrame, b: DataFrame, drop_zeros: bool = True, strategy: str = "join", semiring: str = "plus_times", salt: int = 8, a_cols: int | None = None, b_rows: int | None = None) -> DataFrame:
-    """The product's entries. ``broadcast``: b goes to every executor; ``salted``: entries of hot inner indices of a are dealt over ``salt`` tasks and b's copied to them."""
+    """The product's entries. ``broadcast``: b goes to every executor, if it has at most ``BROADCAST_ENTRIES``; ``salted``: a's entries of each inner index are dealt over ``salt`` tasks and all of b's entries copied to each, so it is for a small b."""
     if a_cols is not None and b_rows is not None and a_cols != b_rows:
         raise ValueError(f"inner dimensions {a_cols} and {b_rows}")
     fold, times = SEMIRINGS[semiring]
@@ -27,7 +29,8 @@ def multiply(a: DataFrame, b: DataFrame, drop_zeros: bool = True, strategy: str
         left = left.withColumn("salt", F.pmod(F.xxhash64("i"), F.lit(salt)).cast("int"))
         right = right.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
         keys = ["k", "salt"]
-    joined = left.join(F.broadcast(right) if strategy == "broadcast" else right, keys)
+    small = strategy == "broadcast" and b.limit(BROADCAST_ENTRIES + 1).count() <= BROADCAST_ENTRIES  # beyond, it is joined
+    joined = left.join(F.broadcast(right) if small else right, keys)
     out = joined.select("i", "j", times(F.col("va"), F.col("vb")).alias("p")).groupBy("i", "j").agg(fold("p").alias("v"))
     return out.filter("v <> 0") if drop_zeros and semiring == "plus_times" else out
 
@@ -67,8 +70,9 @@ def part(a: DataFrame, rows: tuple[int, int], cols: tuple[int, int]) -> DataFram
     return a.filter(inside).select((F.col("i") - rows[0]).alias("i"), (F.col("j") - cols[0]).alias("j"), "v")
 
 
-def gram(a: DataFrame, drop_zeros: bool = True) -> DataFrame:
-    """a times its transpose. Only cells on and above the diagonal are summed; the rest are their mirror."""
+def gram(a: DataFrame, drop_zeros: bool = True, of: str = "rows") -> DataFrame:
+    """a times its transpose, or (``of="columns"``) the transpose times a. Only cells on and above the diagonal are summed; the rest are their mirror."""
+    a = a if of == "rows" else transpose(a)
     left, right = a.select("i", F.col("j").alias("k"), F.col("v").alias("va")), a.select(F.col("i").alias("j"), F.col("j").alias("k"), F.col("v").alias("vb"))
     half = left.join(right, "k").filter("i <= j").groupBy("i", "j").agg(F.sum(F.col("va") * F.col("vb")).alias("v"))
     half = half.filter("v <> 0") if drop_zeros else half

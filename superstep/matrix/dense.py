@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterable
 
 import numpy as np
@@ -11,6 +12,10 @@ from pyspark.sql import functions as F
 
 #: The local matrix is shipped whole; more cells than this are refused.
 MAX_LOCAL = 50_000_000
+#: Partial products that one task adds up, about, and cells that a task holds of sums not yet sent.
+FOLD, HELD_CELLS = 16, 1 << 24
+#: From this share of cells filled on, sparse matrices are multiplied as dense blocks.
+DENSE_FROM = 0.1
 BLOCK = "bi int, bj int, nr int, nc int, data array<double>"
 
 
@@ -78,37 +83,74 @@ def transpose_blocks(blocks: DataFrame) -> DataFrame:
     return blocks.mapInPandas(each, BLOCK)
 
 
-def validate(a: DataFrame, b: DataFrame, task_mb: int = 1024) -> tuple[int, int, int]:
-    """Block rows, inner blocks and block columns; an error for a block twice, unaligned inner sizes, or blocks too large for a task."""
+def validate(a: DataFrame, b: DataFrame, task_mb: int = 1024, inner: tuple[int, int] | None = None) -> tuple[int, int, int, int]:
+    """Block rows, inner blocks, block columns, and cells of the largest block; an error for a block twice, different inner sizes, or blocks too large for a task.
+
+    Inner sizes are compared by ``inner`` (columns of a, rows of b) where it is named, else by the inner blocks that are there: matrices whose last inner blocks are empty and absent need ``inner``.
+    """
     for side in (a, b):
         if side.groupBy("bi", "bj").count().filter("count > 1").limit(1).count():
             raise ValueError("a block twice")
     top = lambda x: x.agg(F.max("bi").alias("bi"), F.max("bj").alias("bj"), F.max(F.col("nr") * F.col("nc")).alias("cells")).first()
     x, y = top(a), top(b)
-    inner = a.select(F.col("bj").alias("k"), "nc").distinct().join(b.select(F.col("bi").alias("k"), F.col("nr")).distinct(), "k").filter("nc <> nr").limit(1).count()
-    if inner:
+    if inner is not None and inner[0] != inner[1]:
+        raise ValueError(f"inner dimensions {inner[0]} and {inner[1]}")
+    if inner is None and None not in (x["bj"], y["bi"]) and x["bj"] != y["bi"]:
+        raise ValueError(f"{x['bj'] + 1} inner blocks on the left, {y['bi'] + 1} on the right; name the inner sizes if the last ones are empty")
+    if a.select(F.col("bj").alias("k"), "nc").distinct().join(b.select(F.col("bi").alias("k"), F.col("nr")).distinct(), "k").filter("nc <> nr").limit(1).count():
         raise ValueError("inner block sizes differ")
-    if 8 * 3 * max(x["cells"] or 0, y["cells"] or 0) > task_mb << 20:
+    cells = max(x["cells"] or 0, y["cells"] or 0)
+    if 8 * 3 * cells > task_mb << 20:
         raise ValueError("two blocks and their product don't fit a task")
-    return (x["bi"] or 0) + 1, max(x["bj"] or 0, y["bi"] or 0) + 1, (y["bj"] or 0) + 1
+    return (x["bi"] or 0) + 1, max(x["bj"] or 0, y["bi"] or 0) + 1, (y["bj"] or 0) + 1, cells
+
+
+def _summed(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
+    total = None
+    for data in part["data"]:
+        total = np.array(data, np.float64) if total is None else np.add(total, data, out=total)
+    return pd.DataFrame([(key[0], key[1], key[-1], part["nr"].iloc[0], part["nc"].iloc[0], total)], columns=["bi", "bj", "s", "nr", "nc", "data"])
+
 
+def _folded(parts: DataFrame, slots: int) -> DataFrame:
+    """Sums of partial products (``bi, bj, s, nr, nc, data``; ``s`` one of ``slots``) in two levels, so that no task adds up all of a cell's."""
+    schema = "bi int, bj int, s int, nr int, nc int, data array<double>"
+    if slots > 1:
+        parts = parts.groupBy("bi", "bj", "s").applyInPandas(_summed, schema)
+    return parts.withColumn("s", F.lit(0)).groupBy("bi", "bj", "s").applyInPandas(_summed, schema).drop("s")
 
-def block_multiply(a: DataFrame, b: DataFrame, strategy: str = "grid", kernel: str = "level3") -> DataFrame:
-    """Blocks of the product. ``replicate``: copies of blocks meet at (bi, bj, k), partial products are summed after a second shuffle; ``pruned``: only copies with a partner;
-    ``join``: each block is sent once, by the inner index; ``grid``: all copies for a result block meet in one task, which sums them: no second shuffle."""
-    p, _, q = validate(a, b)
+
+def block_multiply(a: DataFrame, b: DataFrame, strategy: str = "grid", kernel: str = "level3", task_mb: int = 1024, inner: tuple[int, int] | None = None) -> DataFrame:
+    """Blocks of the product. ``replicate``: copies of blocks meet at (bi, bj, k); ``pruned``: only copies with a partner; ``join``: each block is sent once, by the inner index. Of these,
+    partial products are added up in the task that made them, then in two levels. ``grid``: the copies for a result block and a range of k meet in one task, which sums them; a range is as
+    long as fits ``task_mb``, and only sums of ranges move again."""
+    p, r, q, cells = validate(a, b, task_mb, inner)
     left, right = a.select(F.col("bi"), F.col("bj").alias("k"), F.col("nr"), F.col("nc").alias("inner"), F.col("data").alias("x")), b.select(F.col("bi").alias("k"), F.col("bj"), F.col("nc").alias("cols"), F.col("data").alias("y"))
+    slots = math.isqrt(r) if r > FOLD else 1
+    part = "bi int, bj int, s int, nr int, nc int, data array<double>"
 
     def product(batches: Iterable[pd.DataFrame]):
-        for t in batches:
-            rows = [(r.bi, r.bj, r.nr, r.cols, gemm(np.asarray(r.x).reshape(r.nr, r.inner), np.asarray(r.y).reshape(r.inner, r.cols), kernel).ravel()) for r in t.itertuples()]
-            yield pd.DataFrame(rows, columns=["bi", "bj", "nr", "nc", "data"])
+        held: dict[tuple[int, int, int], np.ndarray] = {}
+        size = 0
 
-    def summed(key, part: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame([(key[0], key[1], part["nr"].iloc[0], part["nc"].iloc[0], np.sum(np.stack(part["data"].to_numpy()), 0))], columns=["bi", "bj", "nr", "nc", "data"])
+        def flush() -> pd.DataFrame:
+            return pd.DataFrame([(*at, *m.shape, m.ravel()) for at, m in held.items()], columns=["bi", "bj", "s", "nr", "nc", "data"])
+
+        for t in batches:
+            for row in t.itertuples():
+                m, at = gemm(np.asarray(row.x).reshape(row.nr, row.inner), np.asarray(row.y).reshape(row.inner, row.cols), kernel), (row.bi, row.bj, row.k % slots)
+                if at in held:
+                    held[at] += m
+                else:
+                    held[at], size = m, size + m.size
+                if size > HELD_CELLS:
+                    yield flush()
+                    held, size = {}, 0
+        if held:
+            yield flush()
 
     if strategy == "join":
-        return left.join(right, "k").mapInPandas(product, BLOCK).groupBy("bi", "bj").applyInPandas(summed, BLOCK)
+        return _folded(left.join(right, "k").mapInPandas(product, part), slots)
     if strategy == "pruned":
         there = right.select("k", "bj").distinct()
         left = left.join(there, "k")
@@ -117,30 +159,60 @@ def block_multiply(a: DataFrame, b: DataFrame, strategy: str = "grid", kernel: s
         left = left.withColumn("bj", F.explode(F.sequence(F.lit(0), F.lit(q - 1))))
         right = right.withColumn("bi", F.explode(F.sequence(F.lit(0), F.lit(p - 1))))
     if strategy in ("replicate", "pruned"):
-        return left.join(right, ["bi", "bj", "k"]).mapInPandas(product, BLOCK).groupBy("bi", "bj").applyInPandas(summed, BLOCK)
+        return _folded(left.join(right, ["bi", "bj", "k"]).mapInPandas(product, part), slots)
+    length = max(1, (task_mb << 20) // (8 * 4 * max(1, cells)))  # blocks of both sides, held twice: as rows and as arrays
+    ranges = -(-r // length)
+    slots = math.isqrt(ranges) if ranges > FOLD else 1
 
     def cell(key, xs: pd.DataFrame, ys: pd.DataFrame) -> pd.DataFrame:
-        other, total = {r.k: r for r in ys.itertuples()}, None
-        for r in xs.sort_values("k").itertuples():
-            if r.k in other:
-                y = other[r.k]
-                m = gemm(np.asarray(r.x).reshape(r.nr, r.inner), np.asarray(y.y).reshape(r.inner, y.cols), kernel)
+        other, total = {y.k: y for y in ys.itertuples()}, None
+        for x in xs.sort_values("k").itertuples():
+            if x.k in other:
+                y = other[x.k]
+                m = gemm(np.asarray(x.x).reshape(x.nr, x.inner), np.asarray(y.y).reshape(x.inner, y.cols), kernel)
                 total = m if total is None else total + m
-        return pd.DataFrame([] if total is None else [(key[0], key[1], *total.shape, total.ravel())], columns=["bi", "bj", "nr", "nc", "data"])
+        return pd.DataFrame([] if total is None else [(key[0], key[1], key[2] % slots, *total.shape, total.ravel())], columns=["bi", "bj", "s", "nr", "nc", "data"])
 
-    return left.groupBy("bi", "bj").cogroup(right.groupBy("bi", "bj")).applyInPandas(cell, BLOCK)
+    at = F.floor(F.col("k") / length).cast("int")
+    sums = left.withColumn("range", at).groupBy("bi", "bj", "range").cogroup(right.withColumn("range", at).groupBy("bi", "bj", "range")).applyInPandas(cell, part)
+    return _folded(sums, slots) if ranges > 1 else sums.drop("s")
 
 
 def block_copies(a: DataFrame, b: DataFrame) -> int:
     """Blocks that the replicated strategy sends."""
-    p, _, q = validate(a, b)
+    p, _, q, _ = validate(a, b)
     return a.count() * q + b.count() * p
 
 
-def multiply_by_blocks(a: DataFrame, b: DataFrame, size: int = 1024) -> DataFrame:
-    """The product of entries by way of dense blocks: fewer rows move where blocks are well filled."""
+def multiply_by_blocks(a: DataFrame, b: DataFrame, size: int = 1024, sparse: bool | None = None) -> DataFrame:
+    """The product of entries by way of blocks: fewer rows move where blocks are well filled. ``sparse`` keeps the right blocks sparse (None: if less than ``DENSE_FROM`` of b's cells are filled)."""
     rows, inner, cols = _dims(a, b)
-    return blocks_to_entries(block_multiply(entries_to_blocks(a, rows, inner, size), entries_to_blocks(b, inner, cols, size), "join"), size)
+    if sparse is None:
+        sparse = b.count() < DENSE_FROM * inner * cols
+    if sparse:
+        return multiply_sparse_blocks(a, b, size)
+    return blocks_to_entries(block_multiply(entries_to_blocks(a, rows, inner, size), entries_to_blocks(b, inner, cols, size), "join", inner=(inner, inner)), size)
+
+
+def entries_to_rows(a: DataFrame, n_cols: int) -> DataFrame:
+    """``i, row``: dense rows of entries; rows without an entry are absent."""
+
+    def build(key, part: pd.DataFrame) -> pd.DataFrame:
+        row = np.zeros(n_cols)
+        np.add.at(row, part["j"].to_numpy(), part["v"].to_numpy())
+        return pd.DataFrame({"i": [int(key[0])], "row": [row]})
+
+    return a.groupBy("i").applyInPandas(build, "i bigint, row array<double>")
+
+
+def to_local(a: DataFrame, n_rows: int, n_cols: int) -> np.ndarray:
+    """The whole matrix of entries on the driver; more than ``MAX_LOCAL`` cells are refused. Entries of one cell are summed."""
+    if n_rows * n_cols > MAX_LOCAL:
+        raise ValueError("the matrix is too large for the driver")
+    out = np.zeros((n_rows, n_cols))
+    for r in a.groupBy("i", "j").agg(F.sum("v").alias("v")).toLocalIterator():
+        out[r["i"], r["j"]] = r["v"]
+    return out
 
 
 def _dims(a: DataFrame, b: DataFrame) -> tuple[int, int, int]:

@@ -35,6 +35,21 @@ def partition_report(edges: DataFrame, strategy: str, parts: int) -> dict:
     return r | {"replication": r["replicas"] / max(1, r["vertices"]), "balance": r["max_edges"] * parts / max(1, edges.count()), "cut_fraction": cut}
 
 
+def messages(run: Run) -> list[int]:
+    """Messages that each round sent, before any was folded."""
+    return [r["messages"] for r in run.rounds]
+
+
+def shuffled(run: Run) -> list[int]:
+    """Rows that each round's exchanges wrote: folded messages, and nothing else where edges and states keep their places."""
+    return [r["shuffled"] for r in run.rounds]
+
+
+def vertex_rows_shipped(graph: PropertyGraph, parts: int, strategy: str = "grid_2d") -> int:
+    """Vertex rows that routed triplets send to the edges' partitions; two joins send each edge twice instead."""
+    return placement.ship(graph.vertices.select("id"), placement.assign(graph.edges, parts, strategy), parts).count()
+
+
 def max_neighbourhood(graph: PropertyGraph) -> int:
     """The longest list that gathering messages would build."""
     return graph.edges.groupBy("dst").agg(F.count("*").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0)).alias("n")).first()["n"]

@@ -67,6 +67,15 @@ class PropertyGraph:
     def join_vertices(self, table: DataFrame, how: str = "left") -> PropertyGraph:
         return PropertyGraph(self.vertices.join(table, "id", how), self.edges)
 
+    def map_triplets(self, **cols: Column) -> PropertyGraph:
+        """Edges with columns made from ``src.x``, ``edge.x`` and ``dst.x``."""
+        made = triplets(self).select("edge.*", *(c.alias(n) for n, c in cols.items()))
+        return PropertyGraph(self.vertices, made)
+
+    def outer_join_vertices(self, table: DataFrame) -> PropertyGraph:
+        """Vertices of either side; those that only ``table`` has get null properties."""
+        return self.join_vertices(table, "full")
+
     def degrees(self) -> DataFrame:
         """``id, in_deg, out_deg`` for every vertex, one pass over edge ends with partial sums."""
         ends = self.edges.select(F.explode(F.array(F.struct(F.col("src").alias("id"), F.lit(1).alias("o"), F.lit(0).alias("i")), F.struct(F.col("dst").alias("id"), F.lit(0).alias("o"), F.lit(1).alias("i")))).alias("x"))
@@ -82,19 +91,21 @@ class PropertyGraph:
         return e.groupBy(F.col("src").alias("id")).agg(F.sort_array(F.collect_list("dst")).alias("neighbors"))
 
     def register(self, name: str) -> None:
-        """Temporary views ``<name>_vertices`` and ``<name>_edges`` for SQL."""
+        """Temporary views ``<name>_vertices``, ``<name>_edges`` and ``<name>_triplets`` for SQL."""
         self.vertices.createOrReplaceTempView(f"{name}_vertices")
         self.edges.createOrReplaceTempView(f"{name}_edges")
+        triplets(self, "two_join").createOrReplaceTempView(f"{name}_triplets")
 
 
-def triplets(graph: PropertyGraph, strategy: str = "auto", small_rows: int = 200_000, parts: int = 16) -> DataFrame:
+def triplets(graph: PropertyGraph, strategy: str = "auto", small_rows: int = 200_000, parts: int = 16, small_mb: int = 64) -> DataFrame:
     """Each edge with the properties of both ends, as ``src``, ``edge``, ``dst`` structs; edges whose end has no row stay, with a null struct.
 
     ``two_join``: two joins by vertex. ``broadcast``: vertices on every executor. ``routed``: edges are placed by a vertex cut and vertex rows go to them.
-    ``or_join``: one join on either end, grouped again (tiny inputs only). ``auto``: broadcast up to ``small_rows`` vertices, else two_join.
+    ``or_join``: one join on either end, grouped again (tiny inputs only). ``auto``: broadcast up to ``small_rows`` vertices that by the planner's estimate have at most ``small_mb``, else two_join.
     """
     if strategy == "auto":
-        strategy = "broadcast" if graph.vertices.limit(small_rows + 1).count() <= small_rows else "two_join"
+        size = int(graph.vertices._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+        strategy = "broadcast" if size <= small_mb << 20 and graph.vertices.limit(small_rows + 1).count() <= small_rows else "two_join"
     e = graph.edges.select("src", "dst", F.struct(*graph.edges.columns).alias("edge"))
     props = F.struct(*graph.vertices.columns)
     one = lambda c: graph.vertices.select(F.col("id").alias(c), props.alias(f"{c}_v"))

@@ -1,3 +1,5 @@
+import os
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -32,7 +34,7 @@ def test_rank_settles(h):
     assert all(b <= 0.86 * a + 1e-9 for a, b in zip(left[2:], left[3:], strict=False))
 
 
-@pytest.mark.parametrize("kw", [{}, {"method": "contract"}, {"send": "all"}, {"combine": "grouped_list"}])
+@pytest.mark.parametrize("kw", [{}, {"method": "spread"}, {"method": "spread", "send": "all"}, {"method": "spread", "combine": "grouped_list"}, {"method": "spread", "salt": 3}])
 def test_components(h, kw):
     assert pairs(S.connected_components(h, **kw).state, "id", "component") == {1: 4, 2: 4, 3: 4, 4: 4, 5: 5}
 
@@ -48,15 +50,59 @@ def test_strong_components_and_ancestors(h):
 
 
 def test_deep_graphs_settle(spark, monkeypatch):
+    """A path beyond 200 edges: nothing stops before it is settled. The contracted components and trimming take a path of 300, and of 24, without a named number of rounds."""
+
     def kept(df):  # rounds without files: the number of rounds is what is tested
         return spark.createDataFrame(df.toArrow()) if df.columns else df
 
+    n = 300
+    up = G.PropertyGraph.from_edges(spark.range(n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).coalesce(1))
+    assert pairs(S.connected_components(up).state, "id", "component") == {k: n for k in range(n + 1)}
+    down = G.PropertyGraph.from_edges(spark.range(24).select((F.col("id") + 1).alias("src"), F.col("id").alias("dst")).coalesce(1))
+    assert pairs(S.strongly_connected_components(down), "id", "component") == {k: k for k in range(25)}
     monkeypatch.setattr(S, "cut", kept)
-    n = 206
-    g = G.PropertyGraph.from_edges(spark.range(n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).coalesce(1))
-    assert pairs(S.hop_distance(g, [0]).state, "id", "hops") == {k: k for k in range(n + 1)}
-    ends = spark.range(2 * n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).coalesce(1)
-    assert S.k_core(G.PropertyGraph.from_edges(ends), 2).collect() == []
+    monkeypatch.setattr(S, "forget", lambda df: None)
+    n = 210
+    up = G.PropertyGraph.from_edges(spark.range(n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).coalesce(1))
+    run = S.hop_distance(up, [0])
+    assert pairs(run.state, "id", "hops") == {k: k for k in range(n + 1)} and run.settled
+
+
+def test_named_rounds_say_whether_settled(spark):
+    g = G.PropertyGraph.from_edges(spark.range(8).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")))
+    short, whole = S.connected_components(g, method="spread", max_iter=3), S.connected_components(g, method="spread")
+    assert not short.settled and short.rounds[-1]["active"] > 0 and whole.settled and {r.component for r in whole.state.collect()} == {8}
+    assert S.page_rank(g, fixed_iter=0).rounds == [] and pairs(S.page_rank(g, fixed_iter=0).state, "id", "rank") == {k: 1.0 for k in range(9)}
+    for norm in ("l1", "l2", "linf"):
+        assert S.page_rank(g, tol=1e-4, norm=norm).settled
+
+
+def test_chain_of_classes(spark):
+    """Cycles of two in a row, ids falling along it."""
+    e = [(20 - 2 * k, 19 - 2 * k) for k in range(5)] + [(19 - 2 * k, 20 - 2 * k) for k in range(5)] + [(19 - 2 * k, 18 - 2 * k) for k in range(4)]
+    got = pairs(S.strongly_connected_components(G.PropertyGraph.from_edges(spark.createDataFrame(e, "src bigint, dst bigint"))), "id", "component")
+    assert got == {v: 20 - 2 * k for k in range(5) for v in (20 - 2 * k, 19 - 2 * k)}
+
+
+def test_a_round_has_one_exchange_and_leaves_no_files(spark, monkeypatch):
+    seen, was = [], S.cut
+    monkeypatch.setattr(S, "cut", lambda df: (seen.append(df), was(df))[1])
+    spark.conf.set("spark.sql.adaptive.enabled", "true")
+    g = G.PropertyGraph.from_edges(spark.range(40).select(F.col("id").alias("src"), (F.col("id") * 7 % 41).alias("dst")))
+    folder = spark.sparkContext._jsc.sc().getCheckpointDir()
+    files = lambda: sum(len(f) > 0 for _, _, f in os.walk(folder.get().removeprefix("file:"))) if folder.isDefined() else 0
+    before = files()
+    run = S.connected_components(g, method="spread")
+    assert measures.plan_report(seen[-1])["Exchange hashpartitioning"] == 1
+    assert spark.conf.get("spark.sql.adaptive.enabled") == "true" and files() <= before + 1  # the last state
+    assert measures.messages(run)[0] == 2 * g.edges.filter("src <> dst").count() + g.edges.filter("src = dst").count() and all(a >= b for a, b in zip(measures.messages(run), measures.shuffled(run), strict=True))
+
+
+def test_hub_is_shared_out(spark):
+    """One vertex with all edges: with a salt several tasks work on its edges, and the result is the same."""
+    hub = G.PropertyGraph.from_edges(spark.range(1, 3000).select(F.lit(0).cast("bigint").alias("src"), F.col("id").alias("dst")))
+    assert {r.component for r in S.connected_components(hub, method="spread", salt=4).state.collect()} == {2999}
+    assert measures.vertex_rows_shipped(hub, 16) <= 3000 + 16
 
 
 def test_overwrite_needs_a_length(h):
