@@ -93,6 +93,19 @@ def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.concat(F.lit("p:"), "page_id").alias("src"), F.concat(F.lit("h:"), "href").alias("dst")).distinct()
 
 
+def type_hubs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each type of event is a hub, with an edge to each of its events."""
+    ev = load(spark, sf_dir, "events").select("event_id", "event_type")
+    hubs = ev.groupBy("event_type").agg((-1 - F.min("event_id")).alias("src"))
+    return ev.join(hubs, "event_type").select("src", F.col("event_id").alias("dst"))
+
+
+def doc_token(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each document to each of its distinct tokens; a few tokens are in a great part of the documents."""
+    words = load(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "[ \\t\\r\\n]+")).alias("t")).filter("t <> ''")
+    return words.select(F.concat(F.lit("d:"), "doc_id").alias("src"), F.concat(F.lit("t:"), "t").alias("dst")).distinct()
+
+
 def supply(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Supplier by part, quantity: entries (i, j, v)."""
     return load(spark, sf_dir, "lineitem").groupBy(F.col("l_suppkey").alias("i"), F.col("l_partkey").alias("j")).agg(F.sum("l_quantity").cast("double").alias("v"))

@@ -310,12 +310,12 @@ def _(spark, d):
     return cells.filter("i < j AND v > 0.35").select(F.col("i").alias("a"), F.col("j").alias("b"), F.round("v", 5).alias("cos"))
 
 
-@query("o_recursive_reach", _with("purchase_error", "h AS (SELECT min(id) AS id, 0 AS k FROM v UNION SELECT e.dst, k + 1 FROM h JOIN e ON e.src = h.id WHERE k < 4) SELECT DISTINCT id FROM h"))
+@query("o_recursive_reach", _with("purchase_error", "h AS (SELECT min(id) AS id FROM v UNION SELECT e.dst FROM h JOIN e ON e.src = h.id) SELECT id FROM h"))
 def _(spark, d):
-    """Spark's own recursion keeps repeated rows, so it is bounded: what the smallest id reaches in four steps."""
-    name = f"e_{uuid.uuid4().hex}"
-    T.purchase_error(spark, d).createOrReplaceTempView(name)
-    return spark.sql(f"WITH RECURSIVE h(id, k) AS (SELECT min(least(src, dst)), 0 FROM {name} UNION ALL SELECT e.dst, h.k + 1 FROM h JOIN {name} e ON e.src = h.id WHERE h.k < 4) SELECT DISTINCT id FROM h")
+    """All that the smallest id reaches. Spark's own recursion keeps repeated rows and would not end on a cycle; rounds in which only new vertices send do."""
+    g = _graph("purchase_error")(spark, d)
+    least = g.vertices.agg(F.min("id").alias("id")).first()["id"]
+    return S.hop_distance(g, [] if least is None else [least]).state.filter("hops IS NOT NULL").select("id")
 
 
 @query("o_lateral", "SELECT l_orderkey AS o_orderkey, l_linenumber FROM lineitem QUALIFY row_number() OVER (PARTITION BY l_orderkey ORDER BY l_extendedprice DESC, l_linenumber) <= 2")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from functools import reduce
+from itertools import product
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -175,14 +176,19 @@ def _(spark, d):
 _TRI = "u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e WHERE src <> dst), t AS (SELECT x.a, x.b, y.b AS c FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b)"
 
 
-@query("w_g20_triangles", _with("user_succession", _TRI + " SELECT count(*) AS triangles FROM t"))
+def _triangles(spark, d, oriented: bool) -> DataFrame:
+    found = (S.triangle_count(_graph(name)(spark, d), per_vertex=False, oriented=oriented).select(F.lit(name).alias("graph"), "triangles") for name in ("user_succession", "pair_basket"))
+    return reduce(DataFrame.unionByName, found)
+
+
+@query("w_g20_triangles", " UNION ALL ".join(f"SELECT '{name}' AS graph, * FROM ({_with(name, _TRI + ' SELECT count(*) AS triangles FROM t')})" for name in ("user_succession", "pair_basket")))
 def _(spark, d):
-    return S.triangle_count(_graph("user_succession")(spark, d), per_vertex=False)
+    return _triangles(spark, d, True)
 
 
 @query("w_g20_triangles_unoriented", ORACLE_SQL["w_g20_triangles"])
 def _(spark, d):
-    return S.triangle_count(_graph("user_succession")(spark, d), per_vertex=False, oriented=False)
+    return _triangles(spark, d, False)
 
 
 @query("w_g21_triangles_vertex", _with("user_succession", _TRI + ", n AS (SELECT unnest([a, b, c]) AS id FROM t) SELECT v.id, count(n.id) AS triangles FROM v LEFT JOIN n USING (id) GROUP BY v.id"))
@@ -225,9 +231,11 @@ def _(spark, d):
     return _graph("pair_basket")(spark, d).mask(G.PropertyGraph.from_edges(T.basket_flow(spark, d).filter("src < dst"))).edges
 
 
-@query("w_g27_subgraph", f"SELECT * FROM ({T.SQL['trade']}) WHERE w > 100 AND src <> dst")
+@query("w_g27_subgraph", f"WITH e AS (SELECT * FROM ({T.SQL['trade']}) WHERE src <> dst) SELECT * FROM e WHERE w > (SELECT median(w) FROM e)")
 def _(spark, d):
-    return _graph("trade")(spark, d).without_loops().subgraph(edge=F.col("w") > 100).edges
+    """Edges heavier than the median one."""
+    g = _graph("trade")(spark, d).without_loops()
+    return g.subgraph(edge=F.col("w") > g.edges.agg(F.median("w").alias("m")).first()["m"]).edges
 
 
 @query("w_g28_structural", f"WITH e AS ({T.SQL['basket_flow']}), u AS (SELECT src, dst FROM e UNION ALL SELECT dst, src FROM e) SELECT src, dst, count(*) AS n FROM u WHERE src <> dst GROUP BY ALL")
@@ -300,6 +308,15 @@ def _(spark, d):
 # placement ------------------------------------------------------------------------------------------------------------
 
 
+@query(
+    "w_g35_hub_components",
+    "WITH c AS (SELECT event_type, -1 - min(event_id) AS id, max(event_id) AS component FROM events GROUP BY event_type) SELECT event_id AS id, component FROM events JOIN c USING (event_type) UNION ALL SELECT id, component FROM c",
+)
+def _(spark, d):
+    """A handful of hubs that hold all edges: their edges are dealt out by a salt, and what they are sent is folded before it moves."""
+    return S.connected_components(G.PropertyGraph.from_edges(T.type_hubs(spark, d)), method="spread", salt=8).state.select("id", "component")
+
+
 @query("w_s01_partition_measures")
 def _(spark, d):
     e = T.user_succession(spark, d)
@@ -310,27 +327,48 @@ def _(spark, d):
     return out
 
 
+@query("w_s01_partition_graphs")
+def _(spark, d):
+    """All strategies on a Zipf, a dense and a sparse graph in 16 and 64 parts, with the part of edges that the edge-cut baseline would cut."""
+    out = []
+    for name, parts in product(("doc_token", "user_succession", "pair_basket"), (16, 64)):
+        e = getattr(T, name)(spark, d).select("src", "dst")
+        cut = P.assign_edge_cut(e, parts).agg(F.avg(F.col("is_cut").cast("double")).alias("edge_cut"))
+        r = reduce(DataFrame.unionByName, (P.report(e, parts, how) for how in _PLACES))
+        out.append(r.crossJoin(cut).select(F.lit(name).alias("graph"), *r.columns, "edge_cut"))  # one row
+    return reduce(DataFrame.unionByName, out)
+
+
 def _slot_sql(c: str, n: int) -> str:
     return f"({c}) * 2654435761 % 4294967296 % {n}"
 
 
-_PLACES = {
-    "source_1d": _slot_sql("src", 16), "target_1d": _slot_sql("dst", 16), "pair_hash": _slot_sql("src * 31 + dst", 16), "canonical_pair": _slot_sql("least(src, dst) * 31 + greatest(src, dst)", 16),
-    "grid_2d": f"({_slot_sql('src', 4)}) * 4 + {_slot_sql('dst', 4)}", "degree_hash": _slot_sql("CASE WHEN a.n <= b.n THEN src ELSE dst END", 16),
-}
+def _places(parts: int, rows: int) -> dict[str, str]:
+    one = {
+        "source_1d": "src", "target_1d": "dst", "pair_hash": "src * 31 + dst", "canonical_pair": "least(src, dst) * 31 + greatest(src, dst)", "degree_hash": "CASE WHEN a.n <= b.n THEN src ELSE dst END",
+    }
+    return {how: _slot_sql(c, parts) for how, c in one.items()} | {"grid_2d": f"({_slot_sql('src', rows)}) * {parts // rows} + {_slot_sql('dst', parts // rows)}"}
 
 
-@query(
-    "w_s01_partition_exact",
-    f"WITH e AS ({T.SQL['user_succession']}), g AS (SELECT id, count(*) AS n FROM (SELECT src AS id FROM e UNION ALL SELECT dst FROM e) GROUP BY id), p AS ("
-    + " UNION ALL ".join(f"SELECT '{how}' AS strategy, src, dst, {pid} AS pid FROM e JOIN g a ON a.id = src JOIN g b ON b.id = dst" for how, pid in _PLACES.items())
-    + "), r AS (SELECT strategy, src AS id, pid FROM p UNION SELECT strategy, dst, pid FROM p), m AS (SELECT strategy, max(n) AS max_edges FROM (SELECT strategy, pid, count(*) AS n FROM p GROUP BY ALL) GROUP BY strategy) "
-    "SELECT strategy, 16::BIGINT AS parts, count(DISTINCT id) AS vertices, count(*) AS replicas, max_edges FROM r JOIN m USING (strategy) GROUP BY strategy, max_edges",
-)
-def _(spark, d):
-    """Placement measures under an arithmetic hash that SQL can repeat."""
-    e = T.user_succession(spark, d)
-    return reduce(DataFrame.unionByName, (P.report(e, 16, how, exact=True) for how in _PLACES))
+_PLACES = _places(16, 4)
+
+
+def _places_sql(edges: str, parts: int, rows: int) -> str:
+    return (
+        f"WITH e AS ({T.SQL[edges]}), g AS (SELECT id, count(*) AS n FROM (SELECT src AS id FROM e UNION ALL SELECT dst FROM e) GROUP BY id), p AS ("
+        + " UNION ALL ".join(f"SELECT '{how}' AS strategy, src, dst, {pid} AS pid FROM e JOIN g a ON a.id = src JOIN g b ON b.id = dst" for how, pid in _places(parts, rows).items())
+        + "), r AS (SELECT strategy, src AS id, pid FROM p UNION SELECT strategy, dst, pid FROM p), m AS (SELECT strategy, max(n) AS max_edges FROM (SELECT strategy, pid, count(*) AS n FROM p GROUP BY ALL) GROUP BY strategy) "
+        f"SELECT strategy, {parts}::BIGINT AS parts, count(DISTINCT id) AS vertices, count(*) AS replicas, max_edges FROM r JOIN m USING (strategy) GROUP BY strategy, max_edges"
+    )
+
+
+for _name, _edges, _parts, _rows in (("w_s01_partition_exact", "user_succession", 16, 4), ("w_s01_exact_sparse", "pair_basket", 64, 8)):
+
+    @query(_name, _places_sql(_edges, _parts, _rows))
+    def _(spark, d, edges=_edges, parts=_parts):
+        """Placement measures under an arithmetic hash that SQL can repeat."""
+        e = getattr(T, edges)(spark, d)
+        return reduce(DataFrame.unionByName, (P.report(e, parts, how, exact=True) for how in _PLACES))
 
 
 @query("w_s02_routing", f"WITH e AS (SELECT *, ((src * 2654435761) % 4294967296 % 4) * 4 + (dst * 2654435761) % 4294967296 % 4 AS pid FROM ({T.SQL['trade']})) SELECT src AS id, pid::INTEGER AS pid FROM e UNION SELECT dst, pid::INTEGER FROM e")
