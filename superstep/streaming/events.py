@@ -157,16 +157,16 @@ def successions(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _in_turns([ev.filter(first), ev.filter(~first)], make, "append")
 
 
-def merge_product(state: tuple[DataFrame, DataFrame] | None, delta: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """A and the product of A with its transpose after entries are added to A: only products that the new entries take part in are made."""
+def merge_product(state: tuple[DataFrame, DataFrame] | None, delta: DataFrame, keep: Callable[[DataFrame], DataFrame] = cut) -> tuple[DataFrame, DataFrame]:
+    """A and the product of A with its transpose after entries are added to A: only products that the new entries take part in are made. ``keep``: what is done to the results; nothing, where they are written anyway."""
     delta = cut(delta.select("i", "j", "v"))
     new = coordinate.multiply(delta, coordinate.transpose(delta))
     if state is None:
-        return delta, cut(new)
+        return delta, keep(new)
     a, c = state
     cross = coordinate.multiply(delta, coordinate.transpose(a))
     both = cross.unionByName(coordinate.transpose(cross).select("i", "j", "v")).unionByName(new)
-    return cut(coordinate.add(a, delta)), cut(coordinate.add(c, both))
+    return keep(coordinate.add(a, delta)), keep(coordinate.add(c, both))
 
 
 def merge_components(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
@@ -230,7 +230,7 @@ def component_fold(spark: SparkSession, top: str | None = None) -> Folded:
 
 def product_fold(spark: SparkSession, top: str | None = None) -> Folded:
     """A and its product with its transpose, of all entries (i, j, v) that a stream ever brought."""
-    return Folded(spark, merge_product, top)
+    return Folded(spark, lambda old, delta: merge_product(old, delta, keep=lambda df: df), top)  # each version is written once, not cut as well
 
 
 def fold_in_turns(fold: Folded, parts: list[DataFrame]) -> tuple[DataFrame, ...]:
