@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 from collections.abc import Callable, Iterable
 
@@ -12,7 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.types import LongType, StructField, StructType
 
-from superstep.matrix import coordinate
+from superstep.matrix import dense
 from superstep.operators.contract import star_components
 from superstep.plans.lineage import cut, shared_dir
 from superstep.sources import tables
@@ -158,15 +159,9 @@ def successions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def merge_product(state: tuple[DataFrame, DataFrame] | None, delta: DataFrame, keep: Callable[[DataFrame], DataFrame] = cut) -> tuple[DataFrame, DataFrame]:
-    """A and the product of A with its transpose after entries are added to A: only products that the new entries take part in are made. ``keep``: what is done to the results; nothing, where they are written anyway."""
-    delta = cut(delta.select("i", "j", "v"))
-    new = coordinate.multiply(delta, coordinate.transpose(delta))
-    if state is None:
-        return delta, keep(new)
-    a, c = state
-    cross = coordinate.multiply(delta, coordinate.transpose(a))
-    both = cross.unionByName(coordinate.transpose(cross).select("i", "j", "v")).unionByName(new)
-    return keep(coordinate.add(a, delta)), keep(coordinate.add(c, both))
+    """A and the product of A with its transpose after entries are added to A: only products that the new entries take part in are made, and entries move rather than products. ``keep``: what is done to the results; nothing, where they are written anyway."""
+    a, c = dense.grow_gram(state, delta.select("i", "j", "v"), cut)
+    return keep(a), keep(c)
 
 
 def merge_components(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
@@ -209,6 +204,9 @@ class Folded:
         if k > 1:
             old = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.top}/version={k - 2}")
             old.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(old, True)
+        del before, tables, table
+        gc.collect()
+        self.spark._jvm.System.gc()  # what the batch shuffled and cut lies on disk until Spark sees that nothing refers to it
 
     def start(self, stream: DataFrame, **trigger):
         """A running query; ``trigger`` as in ``writeStream.trigger``."""
